@@ -48,3 +48,33 @@ def durable(df: DataFrame, name: str) -> DataFrame:
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def map_texts(docs: DataFrame, make, schema: str, id_column: str = "doc_id", text_column: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
+    """Rows made from texts in Arrow batches.
+
+    ``make()`` is called once for each task and gives a function from (list of ids, list of texts, kept columns as
+    lists) to a list of columns; null texts arrive as empty ones.  Large batches are cut to ``PIECE`` rows.
+    """
+    import pyarrow as pa
+
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import _parse_datatype_string
+
+    out = to_arrow_schema(_parse_datatype_string(schema))
+    names = [id_column, text_column, *keep]
+
+    def run(batches):
+        work = make()
+        for batch in batches:
+            for at in range(0, batch.num_rows, PIECE):
+                part = batch.slice(at, PIECE)
+                columns = work(*[part.column(i).to_pylist() for i in range(len(names))])
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, out, strict=True)], schema=out)
+
+    picked = [text_or_empty(c).alias(c) if c == text_column else F.col(c) for c in names]
+    return docs.select(*picked).mapInArrow(run, schema)
+
+
+#: Rows handled at once by a Python worker.
+PIECE = 512

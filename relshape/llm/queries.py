@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+from .bpe import op4_bpe
 from .decontam import op8_decontamination
 from .pii import op3_pii
 from .shard import op5_sharding
+from .tokencount import op2_token_counts
 
 QUERIES = {
+    "op2_token_counts": op2_token_counts,
     "op3_pii": op3_pii,
+    "op4_bpe": op4_bpe,
     "op5_sharding": op5_sharding,
     "op8_decontamination": op8_decontamination,
 }
