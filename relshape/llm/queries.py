@@ -2,18 +2,26 @@
 
 from __future__ import annotations
 
+from .ann import op7_nearest
 from .bpe import op4_bpe
 from .decontam import op8_decontamination
+from .langid import op9_language_id
 from .pii import op3_pii
+from .quality import op10_quality
 from .shard import op5_sharding
 from .tokencount import op2_token_counts
+from .toxicity import op6_toxicity
 
 QUERIES = {
     "op2_token_counts": op2_token_counts,
     "op3_pii": op3_pii,
     "op4_bpe": op4_bpe,
     "op5_sharding": op5_sharding,
+    "op6_toxicity": op6_toxicity,
+    "op7_nearest": op7_nearest,
     "op8_decontamination": op8_decontamination,
+    "op9_language_id": op9_language_id,
+    "op10_quality": op10_quality,
 }
 
 ORACLES: dict[str, str] = {}
