@@ -78,3 +78,19 @@ def map_texts(docs: DataFrame, make, schema: str, id_column: str = "doc_id", tex
 
 #: Rows handled at once by a Python worker.
 PIECE = 512
+
+
+def filter_texts(docs: DataFrame, make, text_column: str = "text") -> DataFrame:
+    """Rows of ``docs``, all columns, whose text passes.  ``make()`` gives a function from texts to booleans."""
+    import pyarrow as pa
+
+    place = docs.columns.index(text_column)
+
+    def run(batches):
+        passes = make()
+        for batch in batches:
+            for at in range(0, batch.num_rows, PIECE):
+                part = batch.slice(at, PIECE)
+                yield part.filter(pa.array(passes([t or "" for t in part.column(place).to_pylist()]), pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

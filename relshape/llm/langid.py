@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import fold, map_texts, read, text_or_empty
+from .common import filter_texts, fold, map_texts, read, text_or_empty
 
 DIMENSIONS, NGRAM, SEED = 1024, 3, 20
 #: Bound of the training sample, texts of each language.
@@ -172,3 +172,24 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 def has_letters(docs: DataFrame) -> DataFrame:
     """Rows with a letter, by DataFrame functions."""
     return docs.where(text_or_empty().rlike(r"\p{L}"))
+
+
+def keep_identified(docs: DataFrame, langs: list[str], prototypes: np.ndarray, least: float = 0.0, dimensions: int = DIMENSIONS, n: int = NGRAM, seed: int = SEED) -> DataFrame:
+    """Rows whose text gets a language with at least that confidence; texts without a letter are rejected."""
+
+    def make():
+        encoder = Encoder(dimensions, n, seed)
+
+        def passes(texts):
+            out = [False] * len(texts)
+            for i, v in encoder.bundles(texts):
+                if len(langs):
+                    cos = prototypes @ (v / max(float(np.linalg.norm(v)), 1e-9))
+                    out[i] = float(1 / np.exp(SHARPNESS * (cos - cos.max())).sum()) >= least
+                else:
+                    out[i] = True
+            return out
+
+        return passes
+
+    return filter_texts(docs, make)
