@@ -6,6 +6,7 @@ from .ann import op7_nearest
 from .bpe import op4_bpe
 from .decontam import op8_decontamination
 from .langid import op9_language_id
+from .minhash import op1_jaccard_join
 from .pii import op3_pii
 from .quality import op10_quality
 from .shard import op5_sharding
@@ -13,6 +14,7 @@ from .tokencount import op2_token_counts
 from .toxicity import op6_toxicity
 
 QUERIES = {
+    "op1_jaccard_join": op1_jaccard_join,
     "op2_token_counts": op2_token_counts,
     "op3_pii": op3_pii,
     "op4_bpe": op4_bpe,
