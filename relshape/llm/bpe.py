@@ -33,7 +33,11 @@ MODEL = "word_bpe_49k.json"
 #: Fixed value: what Unicode counts as white space.
 SPACE = re.compile("[\t-\r \x85\xa0  -     　]+")
 #: Symbols up to which a word is merged in one go, and words remembered by a worker.
-WINDOW, REMEMBERED = 96, 300_000
+WINDOW, REMEMBERED = 96, 400_000
+#: Width of a token's number beside its merge's place, and what stands for a pair that does not merge.
+BITS, NONE = 24, 1 << 62
+#: Characters that Python's split takes for white space and Unicode does not.
+SEPARATORS = re.compile("[\x1c-\x1f]").search
 
 
 def model_path(name: str = MODEL) -> str:
@@ -54,13 +58,14 @@ class Merges:
 
     def __init__(self, pieces: dict[str, int], merges: list[tuple[str, str]]):
         self.pieces = pieces
-        self.rank: dict[tuple[int, int], tuple[int, int]] = {}
+        #: Of a pair that merges: its place in the list and the token it makes, in one number.
+        self.rank: dict[tuple[int, int], int] = {}
         made: dict[int, int] = {}
         parts: dict[int, tuple[int, int]] = {}
         self.proper = True
         for n, (a, b) in enumerate(merges):
             left, right, both = pieces[a], pieces[b], pieces[a + b]
-            self.rank.setdefault((left, right), (n, both))
+            self.rank.setdefault((left, right), n << BITS | both)
             self.proper &= made.get(left, -1) < n and made.get(right, -1) < n
             if both not in made:
                 made[both], parts[both] = n, (left, right)
@@ -79,20 +84,19 @@ class Merges:
 
     def merge(self, ids: list[int]) -> list[int]:
         """Tokens of a whole sequence: the earliest merge of the list is applied, leftmost first, while any applies."""
-        rank = self.rank
-        while len(ids) > 1:
-            best = min((rank[p][0] for p in zip(ids, ids[1:]) if p in rank), default=-1)
-            if best < 0:
+        get = self.rank.get
+        pairs = [get(p, NONE) for p in zip(ids, ids[1:])]
+        while pairs:
+            best = min(pairs)
+            if best == NONE:
                 break
-            out, i, n = [], 0, len(ids)
-            while i < n:
-                if i + 1 < n and (got := rank.get((ids[i], ids[i + 1]))) and got[0] == best:
-                    out.append(got[1])
-                    i += 2
-                else:
-                    out.append(ids[i])
-                    i += 1
-            ids = out
+            i = pairs.index(best)
+            ids[i : i + 2] = [best & (1 << BITS) - 1]
+            del pairs[i]
+            if i:
+                pairs[i - 1] = get((ids[i - 1], ids[i]), NONE)
+            if i < len(pairs):
+                pairs[i] = get((ids[i], ids[i + 1]), NONE)
         return ids
 
     def fits(self, left: int, right: int) -> bool:
@@ -180,6 +184,7 @@ class WordTokenizer:
         self.words = regex.compile(pattern).findall
         self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")")
         self.known: dict[str, tuple[bytes, str]] = {}
+        self.older: dict[str, tuple[bytes, str]] = {}
 
     def ids(self, word: str) -> list[int]:
         raw = word.encode()
@@ -189,22 +194,31 @@ class WordTokenizer:
         stream = Transducer(self.merges)
         return stream.feed(symbols) + stream.close()
 
-    def _learn(self, word: str) -> tuple[bytes, str]:
-        ids = self.ids(word)
+    def _learn(self, stretch: str) -> tuple[bytes, str]:
+        """Packed ids and decoded words of a stretch without white space; no word reaches beyond one."""
+        ids = [i for w in self.words(stretch) for i in self.ids(w)]
         got = struct.pack(f"<{len(ids)}I", *ids), " ".join(map(self.text_of.__getitem__, ids))
-        if len(word) <= 40:
+        if len(stretch) <= 40:
             if len(self.known) >= REMEMBERED:
-                self.known.clear()
-            self.known[word] = got
+                self.older, self.known = self.known, {}
+            self.known[stretch] = got
         return got
 
-    def normal(self, text: str) -> str:
+    def _older(self, stretch: str) -> tuple[bytes, str]:
+        """What was remembered earlier stays remembered while it is used."""
+        got = self.older.get(stretch)
+        if got is None:
+            return self._learn(stretch)
+        self.known[stretch] = got
+        return got
+
+    def stretches(self, text: str) -> list[str]:
+        """The normalised text, cut at white space."""
         if not text.isascii():
-            text = unicodedata.normalize("NFC", text)
             # Each character for itself: a sigma at a word's end has no form of its own.
-            text = SPACE.sub(" ", text).replace("Σ", "σ")
-            return text.lower()
-        return SPACE.sub(" ", text).lower()
+            text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
+        text = text.lower()
+        return SPACE.sub(" ", text).strip(" ").split(" ") if SEPARATORS(text) else text.split()
 
     def encode(self, text: str) -> tuple[list[bytes], list[str]]:
         """Packed ids and decoded words of a text, in order."""
@@ -216,10 +230,10 @@ class WordTokenizer:
                 ids.append(struct.pack("<I", self.special[part]))
                 back.append(part)
                 continue
-            for w in self.words(self.normal(part)):
-                a, b = known(w) or self._learn(w)
-                ids.append(a)
-                back.append(b)
+            got = [known(w) or self._older(w) for w in self.stretches(part) if w]
+            ids += [g[0] for g in got]
+            back += [g[1] for g in got]
+            known = self.known.get
         return ids, back
 
     def decode(self, ids) -> str:
