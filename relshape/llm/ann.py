@@ -148,10 +148,33 @@ def _route(forest: Forest, schema: pa.Schema, sizes: dict[int, int], query: bool
     return run
 
 
+def _best(who: np.ndarray, ids: np.ndarray, score: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of lists of pairs, the best k + 1 classes of each query, each class once."""
+    order = np.lexsort((ids, -score, who))
+    who, ids, score = who[order], ids[order], score[order]
+    once = np.ones(len(who), bool)
+    once[1:] = (who[1:] != who[:-1]) | (ids[1:] != ids[:-1])
+    who, ids, score = who[once], ids[once], score[once]
+    start = np.maximum.accumulate(np.where(np.concatenate(([True], who[1:] != who[:-1])), np.arange(len(who)), 0)) if len(who) else who
+    keep = np.arange(len(who)) - start <= k
+    return who[keep], ids[keep], score[keep]
+
+
+#: Pairs that a task gathers before it merges its lists, and before it hands them on.
+GATHERED = 400_000
+
+
 def _score(k: int, schema: pa.Schema):
-    """Exact scores of a block's queries against its classes; the best k + 1 of each query."""
+    """Exact scores of a block's queries against its classes; a task merges the lists of all its blocks, so it returns k + 1 pairs of a query at most
+    (unless more than GATHERED / 2 remain after merging: then it hands on what it has)."""
 
     def run(batches):
+        held: list = []
+        size = 0
+
+        def merged():
+            return _best(*(np.concatenate([h[i] for h in held]) for i in range(3)), k)
+
         for (_, _), pieces in sorted_groups(batches, ["leaf", "block"]):
             role = column(pieces, "role").to_numpy(zero_copy_only=False)
             cls = column(pieces, "cls").to_numpy(zero_copy_only=False)
@@ -162,16 +185,23 @@ def _score(k: int, schema: pa.Schema):
                 continue
             for at in range(0, len(asking), 1024):
                 q = asking[at : at + 1024]
-                s = q @ own.T
                 if len(own) > k + 1:
-                    best = np.argpartition(-s, k, axis=1)[:, : k + 1]
+                    best = np.argpartition(-(q @ own.T), k, axis=1)[:, : k + 1]
                 else:
                     best = np.broadcast_to(np.arange(len(own)), (len(q), len(own)))
                 row = np.repeat(np.arange(len(q)), best.shape[1])
                 flat = best.ravel()
                 # One way of summing for all blocks: a pair's score is the same wherever it is found.
-                exact = np.einsum("ij,ij->i", q[row], own[flat])
-                yield pa.RecordBatch.from_arrays([pa.array(who[at + row]), pa.array(ids[flat]), pa.array(exact)], schema=schema)
+                held.append((who[at + row], ids[flat], np.einsum("ij,ij->i", q[row], own[flat])))
+                size += len(row)
+                if size > GATHERED:
+                    held = [merged()]
+                    size = len(held[0][0])
+                    if size > GATHERED // 2:
+                        yield pa.RecordBatch.from_arrays([pa.array(c) for c in held[0]], schema=schema)
+                        held, size = [], 0
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in merged()], schema=schema)
 
     return run
 
