@@ -33,7 +33,7 @@ MODEL = "word_bpe_49k.json"
 #: Fixed value: what Unicode counts as white space.
 SPACE = re.compile("[\t-\r \x85\xa0  -     　]+")
 #: Symbols up to which a word is merged in one go, and words remembered by a worker.
-WINDOW, REMEMBERED = 96, 400_000
+WINDOW, REMEMBERED = 96, 150_000
 #: Width of a token's number beside its merge's place, and what stands for a pair that does not merge.
 BITS, NONE = 24, 1 << 62
 #: Characters that Python's split takes for white space and Unicode does not.

@@ -50,6 +50,30 @@ def durable(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Arrow batches of ``PIECE`` rows at most between Spark and Python, where the session's are larger: whole texts can be long.
+
+    This setting may change while a session runs."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= PIECE:
+        spark.conf.set(name, str(PIECE))
+
+
+def give_back() -> None:
+    """Returns free memory of a Python worker to the system: the worker lives on between tasks."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # another C library
+
+
 def map_texts(docs: DataFrame, make, schema: str, id_column: str = "doc_id", text_column: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
     """Rows made from texts in Arrow batches.
 
@@ -71,7 +95,10 @@ def map_texts(docs: DataFrame, make, schema: str, id_column: str = "doc_id", tex
                 part = batch.slice(at, PIECE)
                 columns = work(*[part.column(i).to_pylist() for i in range(len(names))])
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, out, strict=True)], schema=out)
+        del work
+        give_back()
 
+    small_batches(docs.sparkSession)
     picked = [text_or_empty(c).alias(c) if c == text_column else F.col(c) for c in names]
     return docs.select(*picked).mapInArrow(run, schema)
 
@@ -92,5 +119,8 @@ def filter_texts(docs: DataFrame, make, text_column: str = "text") -> DataFrame:
             for at in range(0, batch.num_rows, PIECE):
                 part = batch.slice(at, PIECE)
                 yield part.filter(pa.array(passes([t or "" for t in part.column(place).to_pylist()]), pa.bool_()))
+        del passes
+        give_back()
 
+    small_batches(docs.sparkSession)
     return docs.mapInArrow(run, docs.schema)

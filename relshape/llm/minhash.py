@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .blocks import column, sorted_groups
-from .common import durable, map_texts, read, row_key, text_or_empty
+from .common import durable, give_back, map_texts, read, row_key, text_or_empty
 from .components import connected_components
 
 SHINGLE, THRESHOLD, TREES, DEEP, TARGET = 5, 0.8, 24, 8, 0.999
@@ -50,7 +50,7 @@ def prefix_depth(trees: int = TREES, deep: int = DEEP, threshold: float = THRESH
 class _Hashes(dict):
     def __missing__(self, word):
         h = xxhash.xxh3_64_intdigest(word)
-        if len(self) < 400_000:
+        if len(self) < 150_000:
             self[word] = h
         return h
 
@@ -204,6 +204,8 @@ def _verify(shingle: int, trees: int, deep: int, depth: int, threshold: float, s
                     part[new] = start
                     front.extend(new)
             yield pa.RecordBatch.from_arrays([pa.array(key[hit]), pa.array(count[hit].astype(np.int64)), pa.array(key[part[hit]])], schema=schema)
+        del shingler, labels
+        give_back()
 
     return run
 
@@ -229,7 +231,8 @@ def jaccard_classes(docs: DataFrame, threshold: float = THRESHOLD, shingle: int
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
     meets = placed.select("rep", "copies", "tree", "bucket", "block", other.alias("_o"))
     meets = meets.select("rep", "copies", "tree", "bucket", "block", F.least("block", "_o").alias("one"), F.greatest("block", "_o").alias("two"))
-    dealt = meets.join(keyed.withColumnRenamed("doc_id", "rep"), "rep").repartition("bucket", "one", "two").sortWithinPartitions("bucket", "tree", "one", "two", "rep")
+    # Texts are joined by one plan at every size: members grow with the corpus and are never broadcast.
+    dealt = meets.hint("merge").join(keyed.withColumnRenamed("doc_id", "rep"), "rep").repartition("bucket", "one", "two").sortWithinPartitions("bucket", "tree", "one", "two", "rep")
     schema = pa.schema([("rep", pa.int64()), ("links", pa.int64()), ("root", pa.int64())])
     found = durable(dealt.mapInArrow(_verify(shingle, trees, deep, depth, threshold, schema), "rep long, links long, root long"), "minhash-links")
     links = found.groupBy("rep").agg(F.sum("links").alias("links"))

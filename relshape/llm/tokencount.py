@@ -26,7 +26,7 @@ from .common import map_texts, read
 MARK = "▁"
 MODEL = "piece_bpe_32k.model"
 UNKNOWN_PENALTY = 10.0
-REMEMBERED = 400_000
+REMEMBERED = 150_000
 
 
 def zipf_vocabulary(path: str) -> list[tuple[str, float]]:
