@@ -141,6 +141,30 @@ def _estimates(numbers: DataFrame, pairs: list[tuple[Profile, Profile]], error:
     return out
 
 
+#: Rows of the sample that rules pairs out.
+FALSIFYING_ROWS = 8192
+
+
+def not_ruled_out(numbers: DataFrame, pairs: list[tuple[Profile, Profile]], alpha: float, batch: int = 400) -> list[tuple[Profile, Profile]]:
+    """The pairs that a few rows cannot rule out for certain.
+
+    Pairs in excess of values seen in some rows are in excess in all rows: with e of them and u values the strength is at most u / (u + e).
+    """
+    records = max((p.records for ab in pairs for p in ab), default=0)
+    if records <= 2 * FALSIFYING_ROWS:
+        return pairs
+    few = settle(numbers.sample(FALSIFYING_ROWS / records, seed=5), "few-numbers")
+    used = list(dict.fromkeys(p.name for ab in pairs for p in ab))
+    seen = few.agg(*[F.count_distinct(f"`{c}`").alias(f"c{i}") for i, c in enumerate(used)]).first()
+    values = dict(zip(used, seen, strict=True))
+    counts = pair_counts(few, pairs, batch)
+
+    def possible(x: Profile, y: Profile, n: int) -> bool:
+        return x.density >= y.density and x.distinct / (x.distinct + n - values[x.name]) > alpha
+
+    return [(a, b) for a, b in pairs if possible(a, b, counts[a.name, b.name]["pairs"]) or possible(b, a, counts[a.name, b.name]["pairs"])]
+
+
 def _edges(a: Profile, b: Profile, c: dict, nulls: str) -> list[Edge]:
     if nulls == "value":
         return [Edge(a.name, b.name, a.distinct, c["pairs"], c["m_b"], a.density, b.density), Edge(b.name, a.name, b.distinct, c["pairs"], c["m_a"], b.density, a.density)]
@@ -177,6 +201,8 @@ def test_all(numbers: DataFrame, profile: list[Profile], alpha: float, nulls: st
             free[a.name, b.name] = known
         else:
             wanted.append((a, b))
+    if prune and wanted:
+        wanted = not_ruled_out(numbers, wanted, alpha)
     if prefilter == "hll" and wanted:
         guess = _estimates(numbers, wanted, 0.01)
         wanted = [(a, b) for a, b in wanted if max(a.distinct, b.distinct) > alpha * guess[a.name, b.name] * (1 - margin)]
