@@ -31,7 +31,7 @@ BETWEEN = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 def words(column: str = "text") -> Column:
     """The words of a text: ASCII letters in lower case, digits, and all characters beyond ASCII."""
     pieces = F.split(F.translate(text_or_empty(column), UPPER, LOWER), BETWEEN)
-    return F.filter(pieces, lambda w: w != "")
+    return F.array_remove(pieces, "")
 
 
 def benchmark_windows(benchmark: DataFrame, width: int = WIDTH, item_column: str = "item_id", text_column: str = "text") -> DataFrame:
@@ -54,7 +54,8 @@ def _positions(docs: DataFrame, keep: list[str]) -> DataFrame:
 
 def plan_anchors(tokens: DataFrame, windows: DataFrame, broadcast_terms: int) -> DataFrame:
     """Each distinct phrase with its rarest term, the next one, and their offsets; counts are over all documents."""
-    phrases = windows.select("terms").distinct().withColumn("phrase", F.xxhash64("terms"))
+    # 128 bits stand for a phrase: shuffles carry them instead of its words.
+    phrases = windows.select("terms").distinct().withColumn("phrase", F.struct(F.xxhash64("terms").alias("a"), F.xxhash64("terms", F.lit(1)).alias("b")))
     terms = phrases.select(F.explode("terms").alias("term")).distinct()
     counts = (
         _positions(tokens, [])
@@ -93,6 +94,7 @@ def find_phrases(docs: DataFrame, windows: DataFrame, width: int = WIDTH, distan
         .select("_key", "pos", "term", around.alias("around"))
     )
     index = durable(index, "decontam-postings")
+    # Only lists of the rarest terms are compared with the phrase; the others give their positions alone.
     hits = index.join(_bounded(roles, n_roles, broadcast_terms), "term")
     begin = F.col("pos") - F.col("offset")
     hits = hits.withColumn("start", begin)
@@ -103,9 +105,10 @@ def find_phrases(docs: DataFrame, windows: DataFrame, width: int = WIDTH, distan
         met = (
             hits.where((F.col("role") == 1) | inside)
             .groupBy("_key", "phrase", "start", "n")
-            .agg(F.min("role").alias("_a"), F.max("role").alias("_b"), F.first("length").alias("length"), F.first("terms").alias("terms"))
+            .agg(F.min("role").alias("_a"), F.max("role").alias("_b"))
         )
-        return met.where((F.col("_a") == 0) & ((F.col("_b") == 1) | (F.col("n") == 1))).select("_key", "start", "length", "terms")
+        met = met.where((F.col("_a") == 0) & ((F.col("_b") == 1) | (F.col("n") == 1)))
+        return met.join(_bounded(anchors.select("phrase", "terms"), n_roles, broadcast_terms), "phrase").select("_key", "start", F.col("n").alias("length"), "terms", "phrase")
     a = hits.where("role = 0").select("_key", "phrase", "start", "length", "terms", "n", F.explode(F.sequence(F.floor(F.col("start") / (distance + 1)) - 1, F.floor(F.col("start") / (distance + 1)) + 1)).alias("cell"))
     b = hits.where("role = 1").select("_key", "phrase", F.col("start").alias("other"), F.floor(F.col("start") / (distance + 1)).alias("cell"))
     near = a.join(b, ["_key", "phrase", "cell"]).where(F.abs(F.col("start") - F.col("other")) <= distance)
