@@ -35,7 +35,7 @@ def element_graph(schema: T.StructType, root: str = "record", flat: bool = False
             t = f.dataType
             sub = f"{path}.{f.name}" if path else f.name
             if isinstance(t, T.StructType) and not flat:
-                visit(f.name, t, sub, name, repeated)
+                visit(f.name, t, sub, name, False)
             elif isinstance(t, T.ArrayType) and isinstance(t.elementType, T.StructType) and not flat:
                 visit(f.name, t.elementType, sub + "[]", name, True)
             else:

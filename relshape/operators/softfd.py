@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.canon import value_hash
-from ..session import settle
+from ..session import settle, spread
 from .profile import encoded, profile_attributes
 
 COLUMNS = "lhs string, rhs string, uniq long, pairs long, m long, strength double, plain double, density_l double, density_r double, accepted boolean, accepted_plain boolean, inferred boolean, reason string"
@@ -254,8 +254,11 @@ def mine(flat: DataFrame, alpha: float = 0.99, formula: str = "discounted", null
         kinds = dict(flat.dtypes)
         profile = [p for p in profile if not (kinds[p.name] in ("double", "float") and p.records and p.distinct / p.records > max_uniqueness)]
     floor = min(alpha, 1 - 1e-12)
+    usable = [p.name for p in profile if p.distinct > 1 and p.family != "o"]
+    if len(usable) < 2:
+        return profile, []
     # Written once: every batch of pairs reads numbers instead of flattening the records again.
-    numbers = settle(hashed(coded.select(*[f"`{p.name}`" for p in profile if p.distinct > 1 and p.family != "o"])), "numbers") if profile else coded
+    numbers = spread(settle(hashed(coded.select(*[f"`{c}`" for c in usable])), "numbers"), "numbers")
     return profile, test_all(numbers, profile, floor if not inclusive else alpha - 1e-12, nulls, prune, prefilter, margin, enumeration, formula)
 
 

@@ -16,7 +16,7 @@ from .operators.matching import attr_matrix, attribute_matches_table, join_sizes
 from .operators.profile import encoded, group_cardinality, profile_attributes
 from .plans.attrtree import build_tree, materialize_tree
 from .plans.views import entity_view, record_view
-from .session import settle
+from .session import settle, spread
 from .sources.flatten import flatten
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -44,7 +44,7 @@ def _once(spark: SparkSession, *key, make):
 
 
 def flat(spark: SparkSession, d: str, name: str) -> DataFrame:
-    return _once(spark, d, name, "flat", make=lambda: settle(workloads.flat(spark, d, name), f"flat-{name}"))
+    return _once(spark, d, name, "flat", make=lambda: spread(settle(workloads.flat(spark, d, name), f"flat-{name}"), f"flat-{name}"))
 
 
 def synthesis(spark: SparkSession, d: str, name: str, **options) -> Synthesis:

@@ -35,3 +35,9 @@ def settle(df: DataFrame, name: str) -> DataFrame:
     path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def spread(df: DataFrame, name: str) -> DataFrame:
+    """A written table again in as many parts as there are cores, where it has fewer: work on a small table must not fall to a few tasks."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df if df.rdd.getNumPartitions() >= cores else settle(df.repartition(cores), name)
