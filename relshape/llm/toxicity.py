@@ -5,8 +5,8 @@ too.  A logistic classifier in numpy minimises the prior-corrected risk: the pos
 the unlabelled texts' loss as negatives less the share of it that hidden positives explain.  That difference cannot be
 negative in truth; where a step's estimate falls below zero, the step goes the other way for it.
 
-Features are the presence of words (letters and digits, lower case); the words are those whose share among positives
-differs most, in units of its chance variation, from their share among the unlabelled.  The sample for fitting is bounded by
+Features are the presence of words (letters and digits, lower case) and of beginnings of words (four and five letters of
+longer ones: stems take endings); those are chosen whose share among positives differs most, in units of its chance variation, from their share among the unlabelled.  The sample for fitting is bounded by
 ``POSITIVES`` and ``UNLABELLED``; the prior is the share of toxic rows among labelled training rows, and a Platt step on the
 same labelled training rows sets the scale of the scores.
 
@@ -28,22 +28,37 @@ from .sampling import drawn, per_class, texts_of
 
 #: Bounds of the training sample, and of the words a model keeps.
 POSITIVES, UNLABELLED, FEATURES = 3000, 9000, 4000
-WORDS = re.compile(r"[^\W_]+").findall
+#: Least standardised difference of a chosen word.
+LEAST_Z = 2.0
+WORDS = re.compile(r"[^\W_]+").findall  # neither a word nor a beginning holds a colon
 
 
 def words(text: str) -> set[str]:
     return set(WORDS(text.lower()))
 
 
+def features(text: str) -> set[str]:
+    """Words, and beginnings of words marked by their length."""
+    w = words(text)
+    return w | {f"4:{x[:4]}" for x in w if len(x) > 4} | {f"5:{x[:5]}" for x in w if len(x) > 5}
+
+
 class Model:
     """Weights of words, and the scale of the scores."""
 
     def __init__(self, weights: dict[str, float], bias: float, slope: float = 1.0, shift: float = 0.0):
         self.weights, self.bias, self.slope, self.shift = weights, bias, slope, shift
+        self.whole = {x: v for x, v in weights.items() if x[1:2] != ":"}
+        self.four = {x[2:]: v for x, v in weights.items() if x.startswith("4:")}
+        self.five = {x[2:]: v for x, v in weights.items() if x.startswith("5:")}
 
     def raw(self, text: str) -> float:
-        w = self.weights
-        return self.bias + sum(sorted(w[x] for x in words(text) & w.keys()))
+        w = words(text)
+        found = [self.whole[x] for x in w & self.whole.keys()]
+        found += [self.four[x] for x in {x[:4] for x in w if len(x) > 4} & self.four.keys()]
+        found += [self.five[x] for x in {x[:5] for x in w if len(x) > 5} & self.five.keys()]
+        # In order of size: the sum must not depend on a set's order.
+        return self.bias + sum(sorted(found))
 
     def score(self, text: str) -> float:
         return 1 / (1 + np.exp(-min(max(self.slope * self.raw(text) + self.shift, -30.0), 30.0)))
@@ -64,7 +79,7 @@ def choose_words(positive: list[set[str]], unlabelled: list[set[str]], most: int
         p, q = k / n, b[w] / m
         z = (p - q) / np.sqrt((p + q + 1 / m) * (1 / n + 1 / m) / 2)
         found.append((-z, w))
-    return [w for z, w in sorted(found)[:most] if z < -1]
+    return [w for z, w in sorted(found)[:most] if z <= -LEAST_Z]
 
 
 def nnpu(positive: list[np.ndarray], unlabelled: list[np.ndarray], size: int, prior: float, rounds: int = 300, rate: float = 0.05, ridge: float = 2e-4) -> tuple[np.ndarray, float]:
@@ -108,12 +123,12 @@ def platt(z: np.ndarray, y: np.ndarray) -> tuple[float, float]:
     return float(slope), float(shift)
 
 
-def fit(positive: list[str], unlabelled: list[str], prior: float, labelled: list[tuple[str, int]] = (), features: int = FEATURES) -> Model:
+def fit(positive: list[str], unlabelled: list[str], prior: float, labelled: list[tuple[str, int]] = (), most: int = FEATURES) -> Model:
     """A model from texts; ``labelled`` (text, 0 or 1) sets the scale only."""
     if not positive or not unlabelled:
         return Model({}, 0.0, 0.0, float(np.log(prior / (1 - prior))) if 0 < prior < 1 else -30.0)
-    a, b = [words(t) for t in positive], [words(t) for t in unlabelled]
-    chosen = choose_words(a, b, features)
+    a, b = [features(t) for t in positive], [features(t) for t in unlabelled]
+    chosen = choose_words(a, b, most)
     at = {w: i for i, w in enumerate(chosen)}
     rows = lambda sets: [np.fromiter(sorted(at[w] for w in s & at.keys()), np.int64) for s in sets]
     weights, bias = nnpu(rows(a), rows(b), len(chosen), min(max(prior, 1e-3), 0.99))
@@ -147,11 +162,10 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     prior = stats["rate"] or 0.0
     sample = sorted((r.doc_id, r.toxic, r.text) for r in texts_of(per_class(labels, "toxic", POSITIVES, salt=6), docs).collect())
     total = max(docs.count(), 1)
-    toxic = labels.where("toxic = 1").select("doc_id").distinct()
-    # The unlabelled: any text of the training folds that is not a confirmed positive.
-    pool = docs.where((fold("doc_id", 5) > 0) & (drawn(salt=66) < min(1.0, UNLABELLED / total)) & F.col("text").isNotNull())
-    unlabelled = sorted((r.doc_id, r.text) for r in pool.join(toxic, "doc_id", "left_anti").collect())
-    model = fit([t for _, y, t in sample if y == 1], [t for _, t in unlabelled] + [t for _, y, t in sample if y == 1][: round(prior * len(unlabelled))], prior, [(t, y) for _, y, t in sample])
+    # The unlabelled are drawn from all text, whatever its labels: toxic texts are among them at their own rate.
+    pool = docs.where((drawn(salt=66) < min(1.0, UNLABELLED / total)) & F.col("text").isNotNull())
+    unlabelled = [t for _, t in sorted((r.doc_id or 0, r.text) for r in pool.collect())]
+    model = fit([t for _, y, t in sample if y == 1], unlabelled, prior, [(t, y) for _, y, t in sample])
     if prior and 0 < prior < 1 and model.weights:
         share = sum(y for _, y, _ in sample) / len(sample)
         model.shift += float(np.log(prior / (1 - prior)) - np.log(share / (1 - share)))
