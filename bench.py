@@ -23,13 +23,15 @@ def main() -> None:
         start = time.time()
         out = f()
         took[name] = round(time.time() - start, 3)
+        print(name, took[name], file=sys.stderr, flush=True)
         return out
 
     for n in queries.NAMES:
         run(f"flat_{n}", lambda n=n: queries.flat(spark, d, n).count())
-        y = synthesize(queries.flat(spark, d, n), queries.ALPHA, mining={"prefilter": "hll"})
+        y = synthesize(queries.flat(spark, d, n), queries.ALPHA)
         queries._shared[(spark.sparkContext.applicationId, d, n, "synthesis", ())] = y
         took |= {f"{phase}_{n}": round(s, 3) for phase, s in y.seconds.items()}
+        print(n, y.seconds, file=sys.stderr, flush=True)
         rel = run(f"load_{n}", lambda n=n: queries.relations(spark, d, n))
         counts = measures.fd_counts(y.edges, y.profile)
         found[n] = {

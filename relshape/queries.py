@@ -48,7 +48,7 @@ def flat(spark: SparkSession, d: str, name: str) -> DataFrame:
 
 
 def synthesis(spark: SparkSession, d: str, name: str, **options) -> Synthesis:
-    return _once(spark, d, name, "synthesis", tuple(sorted(options.items())), make=lambda: synthesize(flat(spark, d, name), ALPHA, mining={"prefilter": "hll"}, **options))
+    return _once(spark, d, name, "synthesis", tuple(sorted(options.items())), make=lambda: synthesize(flat(spark, d, name), ALPHA, **options))
 
 
 def relations(spark: SparkSession, d: str, name: str) -> dict[str, DataFrame]:

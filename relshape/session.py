@@ -40,4 +40,7 @@ def settle(df: DataFrame, name: str) -> DataFrame:
 def spread(df: DataFrame, name: str) -> DataFrame:
     """A written table again in as many parts as there are cores, where it has fewer: work on a small table must not fall to a few tasks."""
     cores = df.sparkSession.sparkContext.defaultParallelism
-    return df if df.rdd.getNumPartitions() >= cores else settle(df.repartition(cores), name)
+    # A file of one row group is one task's work, into however many splits its bytes are cut.
+    if df.rdd.getNumPartitions() > 4 * cores or len(df.inputFiles()) >= cores:
+        return df
+    return settle(df.repartition(cores), name)
