@@ -64,21 +64,21 @@ class Model:
         return 1 / (1 + np.exp(-min(max(self.slope * self.raw(text) + self.shift, -30.0), 30.0)))
 
 
-def choose_words(positive: list[set[str]], unlabelled: list[set[str]], most: int) -> list[str]:
-    """Words with the largest standardised difference of document shares."""
-    a, b = Counter(), Counter()
-    for s in positive:
-        a.update(s)
-    for s in unlabelled:
-        b.update(s)
+def choose_words(positive: list[str], unlabelled: list[str], most: int) -> list[str]:
+    """Features with the largest standardised difference of document shares.  Texts are gone through one by one; only counts are held."""
+    seen = Counter()
+    for t in positive:
+        seen.update(features(t))
+    a = {w: k for w, k in seen.items() if k >= 3}
+    del seen
+    b = Counter()
+    for t in unlabelled:
+        b.update(features(t) & a.keys())
     n, m = max(len(positive), 1), max(len(unlabelled), 1)
     found = []
     for w, k in a.items():
-        if k < 3:
-            continue
         p, q = k / n, b[w] / m
-        z = (p - q) / np.sqrt((p + q + 1 / m) * (1 / n + 1 / m) / 2)
-        found.append((-z, w))
+        found.append((-(p - q) / np.sqrt((p + q + 1 / m) * (1 / n + 1 / m) / 2), w))
     return [w for z, w in sorted(found)[:most] if z <= -LEAST_Z]
 
 
@@ -127,11 +127,10 @@ def fit(positive: list[str], unlabelled: list[str], prior: float, labelled: list
     """A model from texts; ``labelled`` (text, 0 or 1) sets the scale only."""
     if not positive or not unlabelled:
         return Model({}, 0.0, 0.0, float(np.log(prior / (1 - prior))) if 0 < prior < 1 else -30.0)
-    a, b = [features(t) for t in positive], [features(t) for t in unlabelled]
-    chosen = choose_words(a, b, most)
+    chosen = choose_words(positive, unlabelled, most)
     at = {w: i for i, w in enumerate(chosen)}
-    rows = lambda sets: [np.fromiter(sorted(at[w] for w in s & at.keys()), np.int64) for s in sets]
-    weights, bias = nnpu(rows(a), rows(b), len(chosen), min(max(prior, 1e-3), 0.99))
+    rows = lambda texts: [np.fromiter(sorted(at[w] for w in features(t) & at.keys()), np.int64) for t in texts]
+    weights, bias = nnpu(rows(positive), rows(unlabelled), len(chosen), min(max(prior, 1e-3), 0.99))
     model = Model({w: round(float(x), 6) for w, x in zip(chosen, weights, strict=True) if abs(x) > 1e-4}, round(bias, 6))
     if len({y for _, y in labelled}) == 2:
         z = np.array([model.raw(t) for t, _ in labelled])
