@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from .operators.load import load, reconstruct
 from .operators.matching import Match, match_entities
 from .operators.profile import encoded, group_cardinality
-from .operators.softfd import Edge, Profile, mine
+from .operators.softfd import Edge, Profile, mine, with_nulls, written_numbers
 from .plans.attrtree import Tree, build_tree
 from .plans.schema import Schema, build_schema
 from .sources.flatten import FlatSet
@@ -39,11 +39,13 @@ def synthesize(flat: DataFrame, alpha: float = 0.99, target: str = "row", epsilo
     """Mine dependencies, match entities, design relations.  Nothing is loaded yet."""
     seconds, start = {}, time.time()
     coded = encoded(flat)
-    profile, edges = mine(flat, alpha, formula, nulls, coded=coded, **(mining or {}))
+    # Values as 64-bit numbers, written once: both phases that compare values read them.
+    numbers = written_numbers(coded)
+    profile, edges = mine(flat, alpha, formula, nulls, coded=coded, numbers=numbers, **(mining or {}))
     tree = build_tree([p.name for p in profile], edges, alpha, formula, cycles, heuristic, seed)
     seconds["phase1"], start = time.time() - start, time.time()
     records = profile[0].records if profile else 0
-    matches = match_entities(flat, tree, alpha, leaf_units=leaf_units, coded=coded, records=records, **(matching or {}))
+    matches = match_entities(flat, tree, alpha, leaf_units=leaf_units, coded=with_nulls(numbers), records=records, **(matching or {}))
     seconds["phase2"], start = time.time() - start, time.time()
     schema = build_schema(tree, matches, lambda groups: group_cardinality(coded, groups), target, epsilon, grouping, leaf_units)
     seconds["phase3"] = time.time() - start

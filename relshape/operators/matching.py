@@ -88,7 +88,7 @@ def attr_matrix(coded: DataFrame, cases: list[tuple[str, str, frozenset[str], fr
         return out
     names = {a: i for i, a in enumerate(coded.columns)}
     need = sorted({(p1, a) for p1, _, s1, _ in cases for a in s1} | {(p2, a) for _, p2, _, s2 in cases for a in s2})
-    value = lambda a: F.coalesce(F.col(f"`{a}`"), F.lit("\x00")) if null_equal else F.col(f"`{a}`")
+    value = lambda a: F.coalesce(F.col(f"`{a}`").cast("string"), F.lit("\x00")) if null_equal else F.col(f"`{a}`")
     cells = F.array(*[F.struct(F.lit(names[p]).alias("p"), F.lit(names[a]).alias("a"), F.col(f"`{p}`").alias("v"), value(a).alias("x")) for p, a in need])
     counts = coded.select(F.explode(cells).alias("c")).select("c.*").where("v is not null and x is not null").groupBy("p", "a", "v", "x").agg(F.count("*").alias("c"))
     spark = coded.sparkSession

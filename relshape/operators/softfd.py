@@ -94,6 +94,17 @@ def hashed(coded: DataFrame) -> DataFrame:
     return coded.select(*[value_hash(F.col(f"`{c}`")).alias(c) for c in coded.columns])
 
 
+def written_numbers(coded: DataFrame) -> DataFrame:
+    """:func:`hashed`, written, in as many parts as there are cores at least."""
+    return spread(settle(hashed(coded), "numbers"), "numbers")
+
+
+def with_nulls(numbers: DataFrame) -> DataFrame:
+    """The numbers with NULL for NULL again: what value matching compares."""
+    (none,) = _hash_numbers(numbers.sparkSession, [None])
+    return numbers.select(*[F.nullif(F.col(f"`{c}`"), F.lit(none)).alias(c) for c in numbers.columns])
+
+
 def _hash_numbers(spark, values: list[str | None]) -> list[int]:
     """The numbers that stand for some values."""
     if not values:
@@ -241,7 +252,7 @@ def test_all(numbers: DataFrame, profile: list[Profile], alpha: float, nulls: st
 test_all.__test__ = False
 
 
-def mine(flat: DataFrame, alpha: float = 0.99, formula: str = "discounted", nulls: str = "value", enumeration: str = "all", prefilter: str | None = None, margin: float = 0.05, sample=None, inclusive: bool = False, max_uniqueness: float | None = None, prune: bool = True, coded: DataFrame | None = None) -> tuple[list[Profile], list[Edge]]:
+def mine(flat: DataFrame, alpha: float = 0.99, formula: str = "discounted", nulls: str = "value", enumeration: str = "all", prefilter: str | None = None, margin: float = 0.05, sample=None, inclusive: bool = False, max_uniqueness: float | None = None, prune: bool = True, coded: DataFrame | None = None, numbers: DataFrame | None = None) -> tuple[list[Profile], list[Edge]]:
     """Profile and tested directions of a flat table; see :func:`accepted` for those that hold.
 
     ``max_uniqueness`` leaves out attributes of numbers with a fraction (measures) whose share of distinct values is above it.
@@ -258,7 +269,8 @@ def mine(flat: DataFrame, alpha: float = 0.99, formula: str = "discounted", null
     if len(usable) < 2:
         return profile, []
     # Written once: every batch of pairs reads numbers instead of flattening the records again.
-    numbers = spread(settle(hashed(coded.select(*[f"`{c}`" for c in usable])), "numbers"), "numbers")
+    if numbers is None or sample is not None:
+        numbers = written_numbers(coded.select(*[f"`{c}`" for c in usable]))
     return profile, test_all(numbers, profile, floor if not inclusive else alpha - 1e-12, nulls, prune, prefilter, margin, enumeration, formula)
 
 
