@@ -1,8 +1,8 @@
 """Quality by compression: which of two zstandard dictionaries, of good or of bad text, packs a text better.
 
-A text is packed in stretches of ``STRETCH`` bytes, each alone, with the dictionary of good texts, with that of
-bad ones and with none.  The difference of the sizes over the stretch's length is the evidence; with the packed sizes
-themselves (repetitive text packs small, noise large) it enters a logistic calibration.  Dictionaries are fitted on
+A text is packed in stretches of ``STRETCH`` bytes (a short rest goes with the stretch before it), each alone, with the
+dictionary of good texts, with that of bad ones and with none.  The difference of the sizes over the stretch's length
+is the evidence; with the packed sizes themselves (repetitive text packs small, noise large) it enters a logistic calibration.  Dictionaries are fitted on
 one half of a bounded sample, the calibration on the other half.
 
 Edge cases: null counts as empty; an empty text has evidence 0 and gets the calibrated score of that; with labels of one class only
@@ -23,10 +23,18 @@ from .sampling import per_class, texts_of
 
 #: Bound of the training sample, texts of each class; bytes packed at once; dictionary size; level.
 PER_CLASS, STRETCH, DICTIONARY, LEVEL = 2400, 2048, 64 << 10, 3
+#: A rest shorter than this is packed with the stretch before it: sizes of a few bytes say little.
+SHORTEST = 256
+#: Bound of the stretches that a dictionary is trained on, times the number of sampled texts.
+TRAINED = 40
 
 
 def _stretches(raw: bytes) -> list[bytes]:
-    return [raw[i : i + STRETCH] for i in range(0, len(raw), STRETCH)]
+    """All bytes of a text, in order."""
+    starts = list(range(0, len(raw), STRETCH))
+    if len(starts) > 1 and len(raw) - starts[-1] < SHORTEST:
+        starts.pop()
+    return [raw[a:b] for a, b in zip(starts, [*starts[1:], len(raw)])]
 
 
 class Packer:
@@ -48,8 +56,6 @@ class Packer:
         rows = []
         for s in _stretches(raw):
             g, b, n = (len(f(s)) for f in self.by)
-            if len(rows) and len(s) < 256:
-                continue  # the tail adds to no extreme; it is counted below
             rows.append(((g - b) / len(s), g / len(s), n / len(s)))
         x = np.asarray(rows)
         mean, low, high = x.mean(0), x.min(0), x.max(0)
@@ -74,8 +80,18 @@ class Quality:
         return 1 / (1 + np.exp(-np.clip(_design(x, self.mean, self.scale) @ self.weights, -30, 30)))
 
 
+def _training_parts(texts: list[str]) -> list[bytes]:
+    """Stretches of every text: all of them up to ``TRAINED`` a text on average, else up to as many of each as keep to that, spread over it."""
+    cut = [_stretches(t.encode("utf-8", "surrogatepass")) for t in texts]
+    left, each = TRAINED * len(cut), 0
+    for i, n in enumerate(sorted(map(len, cut))):
+        each = left // (len(cut) - i)
+        left -= min(n, each)
+    return [parts[i * len(parts) // n] for parts in cut for n in [min(len(parts), each)] for i in range(n)]
+
+
 def _dictionary(texts: list[str]) -> bytes:
-    parts = [s for t in texts for s in _stretches(t.encode("utf-8", "surrogatepass"))][: 40 * len(texts)]
+    parts = _training_parts(texts)
     try:
         return zstandard.train_dictionary(DICTIONARY, parts).as_bytes()
     except zstandard.ZstdError:  # too few samples to train on: their bytes serve as they are

@@ -73,6 +73,28 @@ def test_awkward_rows(spark, tmp_path, query):
     assert len(run(ODD, [(5, None, None)])) == len(ODD)
 
 
+def test_quality_reads_whole_texts(monkeypatch):
+    """The last bytes of a text count, and every sampled text gives to the dictionary."""
+    from relshape.llm import quality
+
+    rng = np.random.default_rng(1)
+    noise = lambda n: bytes(rng.integers(97, 123, n, dtype=np.uint8))
+    for n in (0, 1, 255, 256, 2047, 2048, 2049, 2303, 2304, 4097, 9000):
+        raw = noise(n)
+        parts = quality._stretches(raw)
+        assert b"".join(parts) == raw and all(len(s) >= 256 for s in parts[1:])
+    packer = quality.Packer(b"good words of a good text " * 40, b"win cash now click here " * 40)
+    for n in (2048, 4096):
+        head = noise(n).decode()
+        one, two = packer.evidence(head + "a" * 255), packer.evidence(head + noise(255).decode())
+        assert one[:-1] != two[:-1] and one[-1] == two[-1]
+    monkeypatch.setattr(quality, "TRAINED", 3)
+    texts = ["a" * 2048 * 50, "b" * 100, "c" * 2048 * 2 + "d" * 255]
+    parts = quality._training_parts(texts)
+    assert {s[:1] for s in parts} == {b"a", b"b", b"c"} and len(parts) == 9 and parts[-1].endswith(b"d")
+    assert quality._training_parts([]) == [] and quality._training_parts(["", "x"]) == [b"x"]
+
+
 def test_nnpu_separates():
     rng = np.random.default_rng(0)
     noise = lambda: rng.integers(1, 50, 6)
