@@ -7,12 +7,9 @@ what is there and returns its result as a table.
 from __future__ import annotations
 
 import uuid
-from collections.abc import Iterator
 
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..session import shared_folder
 
@@ -142,23 +139,14 @@ def load_frozen(stream: DataFrame, schema, flat_of=lambda df: df) -> dict[str, D
     return seen
 
 
-MONITORED = 64
-
-
 def fd_monitor(stream: DataFrame, lhs: str, rhs: str) -> DataFrame:
-    """The number of distinct ``rhs`` values of each ``lhs`` value so far (state: up to ``MONITORED`` of them), updated batch by batch."""
-
-    def update(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        held = set(state.get[0]) if state.exists else set()
-        for f in frames:
-            for v in f["v"].dropna().unique():
-                if len(held) < MONITORED:
-                    held.add(v)
-        state.update((sorted(held),))
-        yield pd.DataFrame({"lhs": [key[0]], "values": [len(held)]})
-
-    rows = stream.select(F.col(lhs).cast("string").alias("k"), F.col(rhs).cast("string").alias("v"))
-    return rows.groupBy("k").applyInPandasWithState(update, "lhs string, values long", "held array<string>", "update", GroupStateTimeout.NoTimeout)
+    """The number of distinct ``rhs`` values (NULL is none) of each ``lhs`` value so far, updated batch by batch.
+
+    State: an entry for each distinct pair, by which it is dealt out, and a count for each ``lhs`` value; a value with many
+    partners has no state of its own that grows, and none is left out.
+    """
+    pairs = stream.select(F.col(lhs).cast("string").alias("lhs"), F.col(rhs).cast("string").alias("v")).dropDuplicates(["lhs", "v"])
+    return pairs.groupBy("lhs").agg(F.count("v").alias("values"))
 
 
 def running_strength(monitored: DataFrame) -> DataFrame:
