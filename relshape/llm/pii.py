@@ -3,7 +3,8 @@
 Main path: DataFrame functions only.  A pattern is applied twice to a text, once for the matches and
 once for the pieces between them; running sums of their lengths give the positions, in code points.
 The patterns use possessive repeats and start only where a run of their characters starts, so that a
-match takes constant stack and a text takes linear time, however long it is.
+match takes constant stack and a text takes linear time, however long it is.  An account number is proposed
+as the run of blocks that may follow its first four characters; within the run the checksum says where it ends.
 
 Edge cases: a null text counts as empty; an empty text has no spans (digest of the empty string);
 repeated rows give repeated results; further columns are left alone by :func:`find_spans` and
@@ -29,6 +30,7 @@ class Kind:
 
     ``needs`` is a cheap test that must hold before the pattern runs.  ``base`` kinds stay whatever their
     score; the others need ``prior`` plus ``context_gain`` (a context word stands near) to reach the threshold.
+    With ``head`` the pattern takes that many characters only and proposes its first group, so proposals may overlap.
     """
 
     name: str
@@ -37,6 +39,7 @@ class Kind:
     base: bool
     prior: float
     context: str
+    head: int = 0
 
 
 # Patterns of the four base kinds (their language is set by contract) and of the further ones.
@@ -76,11 +79,13 @@ KINDS = (
     ),
     Kind(
         "iban",
-        r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}(?![A-Za-z0-9])",
+        # The group ends with the character after the run if that belongs to the run's last word.
+        r"(?<![A-Za-z0-9])(?=([A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}+[A-Za-z0-9]?))[A-Z]{2}[0-9]{2}",
         "",
         False,
         0.8,
         r"(?i)iban|account|bank|cuenta|konto|compte",
+        4,
     ),
     Kind(
         "ssn",
@@ -91,6 +96,17 @@ KINDS = (
         r"(?i)\bssn\b|social security|tax id",
     ),
 )
+#: Length of the account numbers of each country that has set one.
+IBAN_LENGTHS = {
+    c: n
+    for n, countries in {
+        15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV",
+        22: "BG BH CR DE GB GE IE ME RS VA", 23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST",
+        26: "IS TR", 27: "BI DJ FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HN HU LB NI PL SV", 29: "BR EG PS QA UA",
+        30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+    }.items()
+    for c in countries.split()
+}
 BASE = tuple(k.name for k in KINDS if k.base)
 OCTET = r"0*+(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[0-9]{1,2}|)"
 
@@ -123,6 +139,25 @@ def mod97(account: Column) -> Column:
     return F.aggregate(moved, F.lit(0), step) == 1
 
 
+def account_length(run: Column) -> Column:
+    """Characters of the account number that a run starts with, null if there is none.
+
+    It ends with a word and passes the checksum; of several ends the one that the country's length asks for, else the last.
+    """
+    lengths = F.create_map(*[F.lit(x) for cn in IBAN_LENGTHS.items() for x in cn])
+
+    def size(end: Column) -> Column:
+        return F.length(F.translate(F.substring(run, F.lit(1), end), " ", ""))
+
+    def ends_at(end: Column) -> Column:
+        account = F.substring(run, F.lit(1), end)
+        return F.substring(run, end + 1, F.lit(1)).isin("", " ") & ~account.rlike("[a-z]") & size(end).between(15, 34) & mod97(account)
+
+    ends = F.filter(F.sequence(F.lit(15), F.length(run)), ends_at)
+    asked = F.transform(ends, lambda end: F.struct(F.coalesce(size(end) == lengths[F.substring(run, 1, 2)], F.lit(False)).alias("asked"), end.alias("end")))
+    return F.array_max(asked)["end"]
+
+
 def _confirmed(kind: Kind, s: Column) -> Column:
     digits = _digits(s)
     if kind.name == "ip":
@@ -131,8 +166,6 @@ def _confirmed(kind: Kind, s: Column) -> Column:
         return F.length(digits).between(12, 19) & luhn(digits)
     if kind.name == "phone":
         return F.length(digits).between(9, 15)
-    if kind.name == "iban":
-        return F.length(F.regexp_replace(s, " ", "")).between(15, 34) & mod97(s)
     if kind.name == "ssn":
         return ~s.rlike("^(000|666|9)|-00-|-0000$")
     return F.lit(True)
@@ -143,7 +176,7 @@ SPAN = "array<struct<start:int,rank:int,kind:string,end:int,score:double>>"
 
 def _spans_of(kind: Kind, rank: int, text: Column, window: int, gain: float, threshold: float) -> Column:
     """Confirmed spans of one kind."""
-    matches = F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(0))
+    matches = F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(1 if kind.head else 0))
     gaps = F.split(text, kind.pattern, -1)
     begin = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,value:string>>").alias("out"))
 
@@ -151,12 +184,17 @@ def _spans_of(kind: Kind, rank: int, text: Column, window: int, gain: float, thr
         start = acc["at"] + F.length(x["gap"])
         end = start + F.length(x["value"])
         return F.struct(
-            end.alias("at"),
+            (start + kind.head if kind.head else end).alias("at"),
             F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), x["value"].alias("value")))).alias("out"),
         )
 
     pairs = F.zip_with(F.slice(gaps, 1, F.size(matches)), matches, lambda g, m: F.struct(g.alias("gap"), m.alias("value")))
-    found = F.filter(F.aggregate(pairs, begin, step, lambda acc: acc["out"]), lambda x: _confirmed(kind, x["value"]))
+    proposed = F.aggregate(pairs, begin, step, lambda acc: acc["out"])
+    if kind.name == "iban":
+        proposed = F.transform(proposed, lambda x: F.struct(x["start"].alias("start"), (x["start"] + account_length(x["value"])).alias("end"), x["value"].alias("value")))
+        found = F.filter(proposed, lambda x: x["end"].isNotNull())
+    else:
+        found = F.filter(proposed, lambda x: _confirmed(kind, x["value"]))
 
     def scored(x: Column) -> Column:
         near = F.concat(

@@ -86,6 +86,29 @@ def test_redact(spark):
     assert [r.text for r in got] == ["é <email>, <ip>!", None, "clean"] and got[0].kind == 5
 
 
+def test_account_numbers_before_other_capitals(spark):
+    de, gb, no = "DE89 3704 0044 0532 0130 00", "GB82WEST12345698765432", "NO93 8601 1117 947"
+    other = next(f"ZZ{c:02d} ABCD 1234 5678 9012" for c in range(2, 99) if int("".join(str(int(x, 36)) for x in f"ABCD123456789012ZZ{c:02d}")) % 97 == 1)
+    cases = [
+        (f"é IBAN {de} BIC COBADEFF", [de]),
+        (f"{gb} EUR 12", [gb]),
+        (f"{gb} EUR 12 and {no} NOK", [gb, no]),
+        (f"{de} {gb} {no} SWIFT A1", [de, gb, no]),
+        (f"AB12 CD34 EF56 {de} Bank", [de]),
+        (f"to {other} BY MAIL", [other]),
+        (f"{de}X {gb}x {no[:-1]} A", []),
+        ("DE88 3704 0044 0532 0130 00 BIC COBADEFF", []),
+        ("AB12 " * 3000, None),
+    ]
+    df = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(cases)], "doc_id long, text string")
+    for r in find_spans(df).collect():
+        text, want = cases[r.doc_id]
+        if want is not None:
+            assert [text[s.start : s.end] for s in r.pii_spans if s.kind == "iban"] == want, text
+    clean = {r.doc_id: r.text for r in redact(find_spans(df)).collect()}
+    assert clean[0] == "é IBAN <iban> BIC COBADEFF" and clean[3] == "<iban> <iban> <iban> SWIFT A1"
+
+
 def jump(key, n):
     b, j = -1, 0
     while j < n:
