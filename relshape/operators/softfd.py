@@ -156,24 +156,35 @@ def _estimates(numbers: DataFrame, pairs: list[tuple[Profile, Profile]], error:
 FALSIFYING_ROWS = 8192
 
 
-def not_ruled_out(numbers: DataFrame, pairs: list[tuple[Profile, Profile]], alpha: float, batch: int = 400) -> list[tuple[Profile, Profile]]:
+def _counted(p: Profile, nulls: str) -> int:
+    """The values that count on a left side: NULL is none of them with ``skip_lhs``."""
+    return p.distinct - int(nulls == "skip_lhs" and p.non_null < p.records)
+
+
+def not_ruled_out(numbers: DataFrame, pairs: list[tuple[Profile, Profile]], alpha: float, batch: int = 400, nulls: str = "value") -> list[tuple[Profile, Profile]]:
     """The pairs that a few rows cannot rule out for certain.
 
     Pairs in excess of values seen in some rows are in excess in all rows: with e of them and u values the strength is at most u / (u + e).
+    With ``skip_lhs`` the NULL of a left side and its pairs count in neither.
     """
     records = max((p.records for ab in pairs for p in ab), default=0)
     if records <= 2 * FALSIFYING_ROWS:
         return pairs
     few = settle(numbers.sample(FALSIFYING_ROWS / records, seed=5), "few-numbers")
     used = list(dict.fromkeys(p.name for ab in pairs for p in ab))
-    seen = few.agg(*[F.count_distinct(f"`{c}`").alias(f"c{i}") for i, c in enumerate(used)]).first()
+    counted = {c: F.col(f"`{c}`") for c in used}
+    if nulls == "skip_lhs":
+        (none,) = _hash_numbers(numbers.sparkSession, [None])
+        counted = {c: F.nullif(x, F.lit(none)) for c, x in counted.items()}
+    seen = few.agg(*[F.count_distinct(counted[c]).alias(f"c{i}") for i, c in enumerate(used)]).first()
     values = dict(zip(used, seen, strict=True))
     counts = pair_counts(few, pairs, batch)
 
-    def possible(x: Profile, y: Profile, n: int) -> bool:
-        return x.density >= y.density and x.distinct / (x.distinct + n - values[x.name]) > alpha
+    def possible(x: Profile, y: Profile, c: dict, none: str) -> bool:
+        u, n = _counted(x, nulls), c["pairs"] - (c[none] if nulls == "skip_lhs" else 0)
+        return x.density >= y.density and u > 0 and u / (u + n - values[x.name]) > alpha
 
-    return [(a, b) for a, b in pairs if possible(a, b, counts[a.name, b.name]["pairs"]) or possible(b, a, counts[a.name, b.name]["pairs"])]
+    return [(a, b) for a, b in pairs if possible(a, b, counts[a.name, b.name], "none_a") or possible(b, a, counts[a.name, b.name], "none_b")]
 
 
 def _edges(a: Profile, b: Profile, c: dict, nulls: str) -> list[Edge]:
@@ -203,9 +214,11 @@ def _unique_counts(a: Profile, b: Profile) -> dict | None:
 def test_all(numbers: DataFrame, profile: list[Profile], alpha: float, nulls: str = "value", prune: bool = True, prefilter: str | None = None, margin: float = 0.05, enumeration: str = "all", formula: str = "discounted", batch: int = 400) -> list[Edge]:
     """Every direction that the counts are known for; with ``prune`` those that the profile already rejects are left out."""
     usable = [p for p in profile if p.distinct > 1 and p.family != "o"]
+    # At most so many values of y, and so many pairs with them, are in rows where x is NULL, which skip_lhs leaves out.
+    skipped = lambda x, y: min(y.distinct, x.records - x.non_null) if nulls == "skip_lhs" else 0
     wanted, free = [], {}
     for a, b in combinations(usable, 2):
-        possible = [x for x, y in ((a, b), (b, a)) if x.density >= y.density and x.distinct > alpha * y.distinct]
+        possible = [x for x, y in ((a, b), (b, a)) if x.density >= y.density and _counted(x, nulls) > alpha * (y.distinct - skipped(x, y))]
         if prune and not possible:
             continue
         if prune and (known := _unique_counts(a, b)):
@@ -213,10 +226,10 @@ def test_all(numbers: DataFrame, profile: list[Profile], alpha: float, nulls: st
         else:
             wanted.append((a, b))
     if prune and wanted:
-        wanted = not_ruled_out(numbers, wanted, alpha)
+        wanted = not_ruled_out(numbers, wanted, alpha, nulls=nulls)
     if prefilter == "hll" and wanted:
         guess = _estimates(numbers, wanted, 0.01)
-        wanted = [(a, b) for a, b in wanted if max(a.distinct, b.distinct) > alpha * guess[a.name, b.name] * (1 - margin)]
+        wanted = [(a, b) for a, b in wanted if any(_counted(x, nulls) > alpha * (guess[a.name, b.name] * (1 - margin) - skipped(x, y)) for x, y in ((a, b), (b, a)))]
     edges: list[Edge] = []
     for a, b in combinations(usable, 2):
         if (a.name, b.name) in free:

@@ -53,6 +53,26 @@ def test_rows_rule_out_only_what_is_false(spark, monkeypatch):
     assert {(e.lhs, e.rhs) for e in accepted(mine(df)[1])} == want == {("a", "b"), ("d", "a"), ("d", "b"), ("d", "c")}
 
 
+@pytest.mark.parametrize("options", [{}, {"prefilter": "hll"}])
+def test_pruning_leaves_out_the_null_left_side(spark, monkeypatch, options):
+    """With skip_lhs, neither the pairs of the NULL lhs nor the rhs values that only it has rule a dependency out."""
+    from relshape.operators import softfd
+
+    monkeypatch.setattr(softfd, "FALSIFYING_ROWS", 200)
+    rows = []
+    for i in range(2000):
+        k = None if i % 10 == 0 else 9 if i % 6 == 1 else i % 11 % 10  # ten values and NULL; one value has a NULL rhs
+        v = (i // 10) % 9 if k is None else None if k == 9 else k
+        few = (i // 10) % 40 if k is None else (None if k >= 8 else k // 2)  # most values only where k is NULL
+        rows.append((k, v, few, i % 7))
+    schema = "k int, v int, few int, noise int"
+    for nulls in ("value", "skip_lhs"):
+        df = spark.createDataFrame(rows, schema)
+        want = {(e.lhs, e.rhs) for e in accepted(mine(df, nulls=nulls, prune=False)[1])}
+        assert {(e.lhs, e.rhs) for e in accepted(mine(df, nulls=nulls, **options)[1])} == want
+    assert {("k", "v"), ("k", "few")} <= want
+
+
 def edges_of(spark, rows, schema, **options):
     return {(e.lhs, e.rhs): e for e in mine(spark.createDataFrame(rows, schema), prune=False, **options)[1]}
 
