@@ -1,8 +1,8 @@
-"""Jaccard join on word n-grams: a MinHash LSH forest proposes, exact verification decides.
+"""Jaccard join on word n-grams: a MinHash LSH forest, collapsed to bands of one depth, proposes, exact verification decides.
 
-Each document's set of shingles (five words in a row, lower case) gives ``trees`` labels of ``deep`` MinHash values.  A tree is
-a prefix trie over the sorted labels; two documents are candidates where their labels share a prefix.  The prefix starts
-at full depth and is shortened until a pair at the threshold meets in some tree with the target probability.
+Each document's set of shingles (five words in a row, lower case) gives ``trees`` labels of MinHash values; two documents are
+candidates where their labels in some tree are equal.  A label has as many values, ``deep`` at most, as let a pair at the
+threshold meet in some tree with the target probability: one depth for all, found from these numbers and not from the data.
 
 Documents with the same set of shingles form a class, and only its representative (smallest key) is joined.  A bucket
 (prefix) with the same members as a bucket of an earlier tree is the same work and goes.  Buckets are dealt out in blocks of bounded
