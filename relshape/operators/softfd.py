@@ -302,10 +302,11 @@ def strength_table(flat: DataFrame, alpha: float = 0.99, **options) -> DataFrame
     return flat.sparkSession.createDataFrame(rows, COLUMNS)
 
 
-def mine_pairs(flat: DataFrame, alpha: float = 0.99, beam: int = 20) -> DataFrame:
+def mine_pairs(flat: DataFrame, alpha: float = 0.99, beam: int | None = None) -> DataFrame:
     """Dependencies on two attributes together, tried only for attributes that no single one determines (an extension, off by default).
 
-    lhs1, lhs2, rhs, strength; at most ``beam`` left sides, the ones with most distinct values below uniqueness.
+    lhs1, lhs2, rhs, strength.  Left out are only cases that cannot hold: a left side sparser than the right, or with too few values
+    even if all combinations occur.  ``beam`` forms left sides of so many attributes only, those with most distinct values.
     """
     coded = encoded(flat)
     profile, edges = mine(flat, alpha, coded=coded)
@@ -313,7 +314,7 @@ def mine_pairs(flat: DataFrame, alpha: float = 0.99, beam: int = 20) -> DataFram
     usable = [p for p in profile if p.distinct > 1 and not p.unique]
     open_ = [p for p in usable if p.name not in covered]
     left = sorted(combinations(sorted(usable, key=lambda p: (-p.distinct, p.name))[:beam], 2), key=lambda ab: (ab[0].name, ab[1].name))
-    cases = [(a, b, c) for a, b in left for c in open_ if c.name not in (a.name, b.name)]
+    cases = [(a, b, c) for a, b in left for c in open_ if c.name not in (a.name, b.name) and min(a.density, b.density) >= c.density and a.distinct * b.distinct > alpha * c.distinct]
     spark, out = flat.sparkSession, []
     for at in range(0, len(cases), 200):
         part = cases[at : at + 200]
@@ -323,6 +324,6 @@ def mine_pairs(flat: DataFrame, alpha: float = 0.99, beam: int = 20) -> DataFram
         per = rows.groupBy("i", "l").agg(F.count("*").alias("n"), F.count_if("top").alias("t")).groupBy("i").agg(F.count("*").alias("u"), F.sum("n").alias("p"), F.sum("t").alias("m"))
         for r in per.collect():
             a, b, c = part[r["i"]]
-            if r["p"] > r["m"] and r["u"] < flat.count() and (s := (r["u"] - r["m"]) / (r["p"] - r["m"])) > alpha and min(a.density, b.density) >= c.density:
+            if r["p"] > r["m"] and r["u"] < a.records and (s := (r["u"] - r["m"]) / (r["p"] - r["m"])) > alpha and min(a.density, b.density) >= c.density:
                 out.append((a.name, b.name, c.name, s))
     return spark.createDataFrame(out, "lhs1 string, lhs2 string, rhs string, strength double")

@@ -212,7 +212,7 @@ def _sample_curve(s, d):
 
 
 add("sample_curve", _sample_curve)
-add("multi_attribute_fds", lambda s, d: softfd.mine_pairs(flat(s, d, "profiles").select("u_id", "event_type", "profile_version", "v_colour"), ALPHA, 3))
+add("multi_attribute_fds", lambda s, d: softfd.mine_pairs(flat(s, d, "profiles").select("u_id", "event_type", "profile_version", "v_colour"), ALPHA))
 add("topk_fds", lambda s, d: softfd.strength_table(flat(s, d, "reposts").select("u_id", "u_name", "pl_id", "pl_name", "k", "event_type")).where("strength < 1").orderBy(F.desc("strength"), "lhs", "rhs").limit(10))
 
 # Phase 2

@@ -134,6 +134,13 @@ def test_samples_and_pairs(spark, sf):
     assert strength_table(f.select("rvw_id", "rvw_name")).where("accepted").count() >= 1
 
 
+def test_pairs_of_attributes_with_few_values(spark):
+    rows = [(*[i % 50] * 20, x, y, (x + y) % 3) for i in range(600) for x, y in [(i // 50 % 2, i // 100 % 3)]]
+    names = [*[f"n{i}" for i in range(20)], "x", "y", "z"]
+    found = mine_pairs(spark.createDataFrame(rows, ", ".join(f"{n} int" for n in names)))
+    assert ("x", "y", "z") in {(*sorted((r.lhs1, r.lhs2)), r.rhs) for r in found.collect()}
+
+
 def test_empty_and_tiny(spark):
     df = spark.createDataFrame([], "a int, b string")
     assert mine(df)[1] == []
