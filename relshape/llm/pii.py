@@ -3,8 +3,10 @@
 Main path: DataFrame functions only.  A pattern is applied twice to a text, once for the matches and
 once for the pieces between them; running sums of their lengths give the positions, in code points.
 The patterns use possessive repeats and start only where a run of their characters starts, so that a
-match takes constant stack and a text takes linear time, however long it is.  An account number is proposed
-as the run of blocks that may follow its first four characters; within the run the checksum says where it ends.
+match takes constant stack and the text is read in linear time.  Sums and maxima over the spans of a text run by doubling
+(n log n, no array grows by one), and what stands around or between spans is taken from the text cut into chunks, never
+by counting characters from its start.  An account number is proposed as the run of blocks that may follow its first four
+characters; within the run the checksum says where it ends.
 
 Edge cases: a null text counts as empty; an empty text has no spans (digest of the empty string);
 repeated rows give repeated results; further columns are left alone by :func:`find_spans` and
@@ -172,36 +174,74 @@ def _confirmed(kind: Kind, s: Column) -> Column:
 
 
 SPAN = "array<struct<start:int,rank:int,kind:string,end:int,score:double>>"
+#: Characters of a chunk of a text.
+CHUNK = 256
 
 
-def _spans_of(kind: Kind, rank: int, text: Column, window: int, gain: float, threshold: float) -> Column:
-    """Confirmed spans of one kind."""
+def _let(value: Column, body) -> Column:
+    """``body(value)``, with the value computed once however often the body names it."""
+    return F.transform(F.array(value), body)[0]
+
+
+def _running(values: Column, join, start) -> Column:
+    """Inclusive running sums (or maxima) of an array of ints by doubling: each round joins every place with the one 1, 2, 4 ... places before."""
+
+    def scan(x: Column) -> Column:
+        n = F.size(x)
+
+        def double(acc: Column, k: Column) -> Column:
+            far = F.call_function("shiftleft", F.lit(1), k)
+            return F.zip_with(acc, F.concat(F.array_repeat(F.lit(start), far), F.slice(acc, F.lit(1), n - far)), join)
+
+        rounds = F.ceil(F.log2(n.cast("double"))).cast("int")
+        return F.when(n < 2, x).otherwise(F.aggregate(F.sequence(F.lit(0), F.greatest(rounds, F.lit(1)) - 1), x, double))
+
+    return _let(values, scan)
+
+
+def _chunks(text: Column) -> Column:
+    """The text in pieces of ``CHUNK`` characters."""
+    return F.regexp_extract_all(text, F.lit(rf"(?s).{{1,{CHUNK}}}+"), F.lit(0))
+
+
+def _cut(chunks: Column, start: Column, end: Column) -> Column:
+    """Characters ``start`` to ``end`` (exclusive) of a text given in chunks; takes time by the length of the piece."""
+    first = F.floor(start / CHUNK).cast("int")
+    last = F.least(F.floor(F.greatest(end - 1, start) / CHUNK).cast("int"), F.size(chunks) - 1)
+    joined = F.array_join(F.slice(chunks, first + 1, F.greatest(last - first + 1, F.lit(0))), "")
+    return F.substring(joined, start - first * CHUNK + 1, F.greatest(end - start, F.lit(0)))
+
+
+def _proposed(kind: Kind, text: Column) -> Column:
+    """start, end and value of each match of a kind's pattern."""
     matches = F.regexp_extract_all(text, F.lit(kind.pattern), F.lit(1 if kind.head else 0))
-    gaps = F.split(text, kind.pattern, -1)
-    begin = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,value:string>>").alias("out"))
 
-    def step(acc: Column, x: Column) -> Column:
-        start = acc["at"] + F.length(x["gap"])
-        end = start + F.length(x["value"])
-        return F.struct(
-            (start + kind.head if kind.head else end).alias("at"),
-            F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), x["value"].alias("value")))).alias("out"),
-        )
+    def placed(m: Column) -> Column:
+        gaps = F.slice(F.split(text, kind.pattern, -1), F.lit(1), F.size(m))
+        # A gap and a match, or the part of it that the pattern takes.
+        steps = F.zip_with(gaps, m, lambda g, x: F.length(g) + (F.lit(kind.head) if kind.head else F.length(x)))
+
+        def spans(x: Column, reach: Column) -> Column:
+            start = reach - (F.lit(kind.head) if kind.head else F.length(x))
+            return F.struct(start.alias("start"), (start + F.length(x)).alias("end"), x.alias("value"))
+
+        return F.zip_with(m, _running(steps, lambda a, b: a + b, 0), spans)
+
+    return _let(matches, placed)
 
-    pairs = F.zip_with(F.slice(gaps, 1, F.size(matches)), matches, lambda g, m: F.struct(g.alias("gap"), m.alias("value")))
-    proposed = F.aggregate(pairs, begin, step, lambda acc: acc["out"])
+
+def _spans_of(kind: Kind, rank: int, text: Column, chunks: Column, window: int, gain: float, threshold: float) -> Column:
+    """Confirmed spans of one kind."""
     if kind.name == "iban":
-        proposed = F.transform(proposed, lambda x: F.struct(x["start"].alias("start"), (x["start"] + account_length(x["value"])).alias("end"), x["value"].alias("value")))
+        proposed = F.transform(
+            _proposed(kind, text), lambda x: F.struct(x["start"].alias("start"), (x["start"] + account_length(x["value"])).alias("end"), x["value"].alias("value"))
+        )
         found = F.filter(proposed, lambda x: x["end"].isNotNull())
     else:
-        found = F.filter(proposed, lambda x: _confirmed(kind, x["value"]))
+        found = F.filter(_proposed(kind, text), lambda x: _confirmed(kind, x["value"]))
 
     def scored(x: Column) -> Column:
-        near = F.concat(
-            F.substring(text, F.greatest(x["start"] - window + 1, F.lit(1)), F.least(x["start"], F.lit(window))),
-            F.lit(" "),
-            F.substring(text, x["end"] + 1, F.lit(window)),
-        )
+        near = F.concat(_cut(chunks, F.greatest(x["start"] - window, F.lit(0)), x["start"]), F.lit(" "), _cut(chunks, x["end"], x["end"] + window))
         score = F.least(F.lit(1.0), F.lit(kind.prior) + F.when(near.rlike(kind.context), F.lit(gain)).otherwise(F.lit(0.0)))
         return F.struct(
             x["start"].alias("start"), F.lit(rank).alias("rank"), F.lit(kind.name).alias("kind"), x["end"].alias("end"), score.alias("score")
@@ -212,7 +252,7 @@ def _spans_of(kind: Kind, rank: int, text: Column, window: int, gain: float, thr
         spans = F.filter(spans, lambda x: x["score"] >= threshold)
     none = F.array().cast(SPAN)
     cheap = text.contains(kind.needs) if kind.needs else F.lit(True)
-    return F.when(cheap & text.rlike("[0-9@]"), spans.cast(SPAN)).otherwise(none)
+    return F.when(cheap, spans.cast(SPAN)).otherwise(none)
 
 
 def find_spans(
@@ -226,30 +266,28 @@ def find_spans(
 ) -> DataFrame:
     """``docs`` with an array of spans (start, rank, kind, end, score), in order of start, then kind as listed."""
     text = text_or_empty(text_column)
-    parts = [_spans_of(k, i, text, window, gain, threshold) for i, k in enumerate(kinds)]
-    return docs.withColumn(out, F.array_sort(F.concat(*parts)))
+
+    def found(chunks: Column) -> Column:
+        return F.array_sort(F.concat(*[_spans_of(k, i, text, chunks, window, gain, threshold) for i, k in enumerate(kinds)]))
+
+    # Texts without a digit or an at sign have no span of any kind here.
+    return docs.withColumn(out, F.when(text.rlike("[0-9@]"), _let(_chunks(text), found)).otherwise(F.array().cast(SPAN)))
 
 
 def redact(docs: DataFrame, text_column: str = "text", spans: str = "pii_spans") -> DataFrame:
     """The text with each span replaced by its kind in angle brackets; of overlapping spans the first one names the hole."""
     text = text_or_empty(text_column)
-    begin = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
 
-    def step(acc: Column, x: Column) -> Column:
-        inside = x["start"] < acc["at"]
-        kept = F.substring(text, acc["at"] + 1, x["start"] - acc["at"])
-        return F.struct(
-            F.greatest(acc["at"], x["end"]).alias("at"),
-            F.when(inside, acc["out"]).otherwise(F.concat(acc["out"], F.array(kept, F.concat(F.lit("<"), x["kind"], F.lit(">"))))).alias("out"),
-        )
+    def built(chunks: Column) -> Column:
+        def holes(reach: Column) -> Column:
+            # With each span, how far the spans before it reach; it names a hole if it starts behind that.
+            both = F.zip_with(F.col(spans), F.concat(F.array(F.lit(0)), F.slice(reach, F.lit(1), F.size(reach) - 1)), lambda x, at: F.struct(x["start"].alias("start"), at.alias("at"), x["kind"].alias("kind")))
+            pieces = F.transform(F.filter(both, lambda x: x["start"] >= x["at"]), lambda x: F.concat(_cut(chunks, x["at"], x["start"]), F.lit("<"), x["kind"], F.lit(">")))
+            return F.concat(F.array_join(pieces, ""), _cut(chunks, reach[F.size(reach) - 1], F.length(text)))
 
-    built = F.aggregate(
-        F.col(spans),
-        begin,
-        step,
-        lambda acc: F.concat(F.array_join(acc["out"], ""), F.substring(text, acc["at"] + 1, F.length(text))),
-    )
-    return docs.withColumn(text_column, F.when(F.size(F.col(spans)) > 0, built).otherwise(F.col(text_column)))
+        return _let(_running(F.transform(F.col(spans), lambda x: x["end"]), lambda a, b: F.greatest(a, b), 0), holes)
+
+    return docs.withColumn(text_column, F.when(F.size(F.col(spans)) > 0, _let(_chunks(text), built)).otherwise(F.col(text_column)))
 
 
 def _joined(spans: Column) -> Column:

@@ -86,6 +86,29 @@ def test_redact(spark):
     assert [r.text for r in got] == ["é <email>, <ip>!", None, "clean"] and got[0].kind == 5
 
 
+def test_long_texts_with_many_spans(spark):
+    """Two megabytes with 10^5 spans and more: positions, context and redacted text hold, in a time that grows with the text."""
+    import time
+
+    line = "call +49 30 1234567, é 10.0.0.1; me@x.example 😀 "
+    text = line * 44_000
+    df = spark.createDataFrame([(1, text), (2, line * 100)], "doc_id long, text string")
+    spark.range(1).count()
+    start = time.time()
+    got = {r.doc_id: r for r in redact(find_spans(df)).collect()}
+    assert time.time() - start < 20
+    for i, whole in ((1, text), (2, line * 100)):
+        assert [(s.start, s.rank, s.kind, s.end) for s in got[i].pii_spans] == spans_of(whole)
+        assert got[i].text == whole.replace("+49 30 1234567", "<phone>").replace("10.0.0.1", "<ip>").replace("me@x.example", "<email>")
+        assert {round(s.score, 6) for s in got[i].pii_spans if s.kind == "phone"} == {0.9} and len(text) > 2_000_000
+
+
+def test_overlapping_spans_make_one_hole(spark):
+    span = "array<struct<start:int,rank:int,kind:string,end:int,score:double>>"
+    df = spark.sql(f"SELECT 1 AS doc_id, '0123456789' AS text, from_json('[{{\"start\":1,\"kind\":\"a\",\"end\":6}},{{\"start\":2,\"kind\":\"b\",\"end\":3}},{{\"start\":4,\"kind\":\"c\",\"end\":8}},{{\"start\":8,\"kind\":\"d\",\"end\":10}}]', '{span}') AS pii_spans")
+    assert redact(df).first().text == "0<a><d>"
+
+
 def test_account_numbers_before_other_capitals(spark):
     de, gb, no = "DE89 3704 0044 0532 0130 00", "GB82WEST12345698765432", "NO93 8601 1117 947"
     other = next(f"ZZ{c:02d} ABCD 1234 5678 9012" for c in range(2, 99) if int("".join(str(int(x, 36)) for x in f"ABCD123456789012ZZ{c:02d}")) % 97 == 1)
