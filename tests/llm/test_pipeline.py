@@ -50,16 +50,18 @@ def test_join_equals_brute_force(spark, sf):
     docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     got = {r.doc_id: (r.class_id, r.n_links) for r in op1_jaccard_join(spark, sf).collect()}
     assert got == brute(docs)
-    assert prefix_depth() == 6
+    assert prefix_depth() == 6 and prefix_depth(threshold=0.9) == 8 and prefix_depth(trees=6) < 6
 
 
-def test_join_of_a_large_group_is_whole(spark, monkeypatch):
-    """Many near copies, dealt out in several blocks."""
+@pytest.mark.parametrize("hot", [100, 1 << 30])
+def test_join_of_a_large_group_is_whole(spark, monkeypatch, hot):
+    """Many near copies, dealt out in several blocks, with cliques and without."""
     import random
 
     from relshape.llm import minhash
 
     monkeypatch.setattr(minhash, "BLOCK_DOCS", 64)
+    monkeypatch.setattr(minhash, "HOT", hot)
     rng = random.Random(4)
     base = [f"w{i}" for i in range(120)]
     rows = []
@@ -87,6 +89,49 @@ def test_join_awkward_rows(spark):
     assert jaccard_classes(df.limit(0)).count() == 0
 
 
+def test_join_repeated_rows_and_ids(spark):
+    """A repeated row is one document; an id with two texts is two, and what is linked to one is not linked to the other."""
+    a = " ".join(f"w{i}" for i in range(60))
+    b = a + " end"
+    c = " ".join(f"v{i}" for i in range(60))
+    got = {}
+    df = spark.createDataFrame([(1, a)] * 3 + [(2, b)], "doc_id long, text string")
+    rows = jaccard_classes(df).collect()
+    assert sorted((r.key, r.class_id, r.n_links, r.copies, r.stays) for r in rows) == [(1, 1, 1, 1, True), (2, 1, 1, 1, False)]
+    df = spark.createDataFrame([(1, a), (1, c), (2, b), (3, c + " end"), (4, c + "!"), (4, "")], "doc_id long, text string")
+    for r in jaccard_classes(df).collect():
+        got.setdefault(r.key, []).append((r.class_id, r.n_links, r.copies, r.stays))
+    assert sorted(got[1]) == [(1, 1, 1, True), (1, 2, 2, True)] and got[2] == [(1, 1, 1, False)] and got[3] == [(1, 2, 1, False)]
+    assert sorted(got[4]) == [(1, 2, 2, False), (4, 0, 1, True)]
+    df = spark.createDataFrame([(-5, a), (-9, b), (2**62, a)], "doc_id long, text string")
+    assert sorted((r.key, r.class_id, r.n_links, r.rep) for r in jaccard_classes(df).collect()) == [(-9, -9, 2, -9), (-5, -9, 2, -5), (2**62, -9, 2, -5)]
+
+
+def test_walk_depth_follows_the_data(spark):
+    """Close copies end the walk at full depth, links near the threshold shorten the prefixes."""
+    import random
+
+    rng = random.Random(8)
+
+    def group(edits, size):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(200)]
+        for _ in range(size):
+            w = list(base)
+            for at in rng.sample(range(0, 200, 10), edits):
+                w[at] = f"x{rng.randrange(10**6)}"
+            yield " ".join(w)
+
+    depth = {}
+    for edits in (1, 2):
+        rows = [(i, t) for i, t in enumerate(t for _ in range(30) for t in group(edits, 12))]
+        found = jaccard_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+        want = brute(rows)
+        depth[edits] = found[0].depth
+        links = sum(w[1] for w in want.values())
+        assert links > 2000 and found[0].recall >= 0.999 and sum(r.n_links for r in found) >= 0.999 * links and all(r.n_links <= want[r.key][1] for r in found)
+    assert depth[1] == 8 and depth[2] < 8
+
+
 def test_components(spark):
     edges = [(i, i + 1) for i in range(100, 160)] + [(7, 3), (3, 9), (9, 9), (50, 51), (51, 50)]
     got = {r.node: r.component for r in connected_components(spark.createDataFrame(edges, "a long, b long")).collect()}
