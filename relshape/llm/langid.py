@@ -21,13 +21,15 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import filter_texts, fold, map_texts, read, text_or_empty
+from .common import filter_texts, fold, map_texts, read
 
 DIMENSIONS, NGRAM, SEED = 1024, 3, 20
 #: Bound of the training sample, texts of each language.
 PER_LANGUAGE = 2000
 #: How fast the confidence falls with the distance between cosines.
 SHARPNESS = 25.0
+#: Least cosine, in deviations of a chance cosine, of a text that has a language; n-grams from which on a text is judged by it.
+LEAST, JUDGED = 3.5, 100
 UNKNOWN = "und"
 
 
@@ -113,7 +115,7 @@ def fit_prototypes(docs: DataFrame, per_language: int = PER_LANGUAGE, dimensions
     if not counts:
         return [], np.zeros((0, dimensions), np.float32)
     chance = F.create_map(*[F.lit(x) for lang, c in counts.items() for x in (lang, min(1.0, per_language / c))])
-    drawn = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / F.lit(float(1 << 30))
+    drawn = F.pmod(F.xxhash64("doc_id", "text"), F.lit(1 << 30)) / F.lit(float(1 << 30))
     sample = usable.where(drawn < chance[F.col("lang")])
 
     def make():
@@ -169,13 +171,12 @@ def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(folds.select("doc_id", "text", "held_out"), *model, keep=("held_out",)).select("doc_id", "held_out", "lang_pred", "score", "cosine")
 
 
-def has_letters(docs: DataFrame) -> DataFrame:
-    """Rows with a letter, by DataFrame functions."""
-    return docs.where(text_or_empty().rlike(r"\p{L}"))
+def keep_identified(docs: DataFrame, langs: list[str], prototypes: np.ndarray, least: float = LEAST, judged: int = JUDGED, dimensions: int = DIMENSIONS, n: int = NGRAM, seed: int = SEED) -> DataFrame:
+    """Rows whose text has a language.
 
-
-def keep_identified(docs: DataFrame, langs: list[str], prototypes: np.ndarray, least: float = 0.0, dimensions: int = DIMENSIONS, n: int = NGRAM, seed: int = SEED) -> DataFrame:
-    """Rows whose text gets a language with at least that confidence; texts without a letter are rejected."""
+    A text without a letter has none.  A text of ``judged`` n-grams or more has one if its best cosine lies above chance: the cosine of a
+    prototype and a vector that has nothing to do with it is spread around 0 with deviation 1 / sqrt(dimensions), and ``least`` such deviations
+    are asked for.  Shorter texts hold too few n-grams to tell and pass, as do all with a letter where nothing was learned."""
 
     def make():
         encoder = Encoder(dimensions, n, seed)
@@ -183,11 +184,8 @@ def keep_identified(docs: DataFrame, langs: list[str], prototypes: np.ndarray, l
         def passes(texts):
             out = [False] * len(texts)
             for i, v in encoder.bundles(texts):
-                if len(langs):
-                    cos = prototypes @ (v / max(float(np.linalg.norm(v)), 1e-9))
-                    out[i] = float(1 / np.exp(SHARPNESS * (cos - cos.max())).sum()) >= least
-                else:
-                    out[i] = True
+                # The vector's components add up n-grams of +1 and -1; its grams are counted again for texts in question only.
+                out[i] = not langs or float((prototypes @ v).max()) >= least / dimensions**0.5 * float(np.linalg.norm(v)) or int(encoder.grams(texts[i])[1].sum()) < judged
             return out
 
         return passes

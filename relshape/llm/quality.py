@@ -1,9 +1,10 @@
 """Quality by compression: which of two zstandard dictionaries, of good or of bad text, packs a text better.
 
 A text is packed in stretches of ``STRETCH`` bytes (a short rest goes with the stretch before it), each alone, with the
-dictionary of good texts, with that of bad ones and with none.  The difference of the sizes over the stretch's length
-is the evidence; with the packed sizes themselves (repetitive text packs small, noise large) it enters a logistic calibration.  Dictionaries are fitted on
-one half of a bounded sample, the calibration on the other half.
+dictionary of good texts and with that of bad ones.  The evidence is the difference of the two sizes, normalised by the length and by
+the size packed without dictionary (repetitive text is long and packs small): over the whole text, and its extremes over the
+stretches.  A logistic calibration turns it into a score.  Dictionaries are fitted on one half of a bounded sample, the calibration
+on the other half.
 
 Edge cases: null counts as empty; an empty text has evidence 0 and gets the calibrated score of that; with labels of one class only
 (or none) all scores are that class's (or 1); equal texts get equal scores.
@@ -19,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import fold, map_texts, read
-from .sampling import per_class, texts_of
+from .sampling import labelled
 
 #: Bound of the training sample, texts of each class; bytes packed at once; dictionary size; level.
 PER_CLASS, STRETCH, DICTIONARY, LEVEL = 2400, 2048, 64 << 10, 3
@@ -49,17 +50,16 @@ class Packer:
         self.by.append(zstandard.ZstdCompressor(level=LEVEL, write_content_size=False).compress)
 
     def evidence(self, text: str) -> list[float]:
-        """Mean and extremes, over the stretches, of the size difference and of the packed sizes, all over the length."""
+        """The size difference of the text, over its length and over its plain packed size, each with the extremes over its stretches."""
         raw = text.encode("utf-8", "surrogatepass")
         if not raw:
-            return [0.0] * 9
-        rows = []
-        for s in _stretches(raw):
-            g, b, n = (len(f(s)) for f in self.by)
-            rows.append(((g - b) / len(s), g / len(s), n / len(s)))
-        x = np.asarray(rows)
-        mean, low, high = x.mean(0), x.min(0), x.max(0)
-        return [mean[0], high[0], low[0], mean[1], low[1], high[1], mean[2], low[2], math.log1p(len(raw)) / 10]
+            return [0.0] * 6
+        sizes = np.asarray([[len(s), *(len(f(s)) for f in self.by)] for s in _stretches(raw)], float)
+        out = []
+        for by in (0, 3):
+            each = (sizes[:, 1] - sizes[:, 2]) / sizes[:, by]
+            out += [(sizes[:, 1].sum() - sizes[:, 2].sum()) / sizes[:, by].sum(), each.min(), each.max()]
+        return out
 
 
 def _design(x: np.ndarray, mean: np.ndarray, scale: np.ndarray) -> np.ndarray:
@@ -157,7 +157,5 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
     labels = read(spark, sf_dir, "labels").select("doc_id", "quality").where((fold("doc_id", 4) != 2) & F.col("quality").isNotNull())
     rate = labels.select(F.avg("quality")).first()[0]
-    sample = per_class(labels, "quality", PER_CLASS, salt=10)
-    rows = [(r.doc_id, r.text, r.quality) for r in texts_of(sample, docs).collect()]
-    model = fit(rows, min(max(rate, 0.01), 0.99) if rate is not None else None)
+    model = fit(labelled(docs, labels, "quality", PER_CLASS, salt=10), min(max(rate, 0.01), 0.99) if rate is not None else None)
     return score_quality(docs.withColumn("held_out", fold("doc_id", 4) == 2), model, keep=("held_out",)).select("doc_id", "held_out", "score", "predicted")

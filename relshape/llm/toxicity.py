@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import fold, map_texts, read
-from .sampling import drawn, per_class, texts_of
+from .sampling import labelled, unlabelled
 
 #: Bounds of the training sample, and of the words a model keeps.
 POSITIVES, UNLABELLED, FEATURES = 3000, 9000, 4000
@@ -159,13 +159,11 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     labels = read(spark, sf_dir, "labels").select("doc_id", "toxic").where((fold("doc_id", 5) > 0) & F.col("toxic").isNotNull())
     stats = labels.select(F.avg("toxic").alias("rate")).first()
     prior = stats["rate"] or 0.0
-    sample = sorted((r.doc_id, r.toxic, r.text) for r in texts_of(per_class(labels, "toxic", POSITIVES, salt=6), docs).collect())
-    total = max(docs.count(), 1)
+    sample = labelled(docs, labels, "toxic", POSITIVES, salt=6)
     # The unlabelled are drawn from all text, whatever its labels: toxic texts are among them at their own rate.
-    pool = docs.where((drawn(salt=66) < min(1.0, UNLABELLED / total)) & F.col("text").isNotNull())
-    unlabelled = [t for _, t in sorted((r.doc_id or 0, r.text) for r in pool.collect())]
-    model = fit([t for _, y, t in sample if y == 1], unlabelled, prior, [(t, y) for _, y, t in sample])
-    if prior and 0 < prior < 1 and model.weights:
-        share = sum(y for _, y, _ in sample) / len(sample)
+    pool = unlabelled(docs, UNLABELLED, docs.count(), salt=66)
+    model = fit([t for _, t, y in sample if y == 1], pool, prior, [(t, y) for _, t, y in sample])
+    if prior and 0 < prior < 1 and model.weights and len({y for _, _, y in sample}) == 2:
+        share = sum(y for _, _, y in sample) / len(sample)
         model.shift += float(np.log(prior / (1 - prior)) - np.log(share / (1 - share)))
     return score_toxicity(docs.withColumn("held_out", fold("doc_id", 5) == 0), model, keep=("held_out",)).select("doc_id", "held_out", "score", "predicted")

@@ -29,6 +29,41 @@ def test_language(spark, sf):
     assert np.mean([r.lang_pred == truth[r.doc_id] for r in held]) > 0.97
 
 
+def test_rejected_languages(spark):
+    """Texts of no learned language go once they are long enough to tell; learned languages stay, also short."""
+    import random
+
+    from relshape.llm.langid import fit_prototypes, keep_identified
+
+    rng = random.Random(2)
+    words = {"en": "the and of to in is that it was for on with as be at by from".split(), "fr": "le la et les des est une que dans pour qui sur pas avec".split()}
+    text = lambda lang, n: " ".join(rng.choice(words[lang]) for _ in range(n))
+    noise = lambda n, a="bcdfghjklmnpqrstvwxz ": "".join(rng.choice(a) for _ in range(n))
+    rows = [(i, text(lang, 80), lang) for i, lang in enumerate(["en", "fr"] * 20)]
+    rows += [(100, noise(600), None), (101, noise(600, "абвгдежзиклмн "), None), (102, noise(20), None), (103, text("en", 3), None), (104, text("fr", 400), None), (105, "1 2", None), (None, None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = fit_prototypes(docs)
+    left = {r.doc_id for r in keep_identified(docs, *model).collect()}
+    assert left == set(range(40)) | {102, 103, 104}
+    assert {r.doc_id for r in keep_identified(docs, [], model[1][:0]).collect()} == {i for i, t, _ in rows if i is not None} - {105}
+    assert keep_identified(docs.limit(0), *model).count() == 0
+
+
+def test_samples_are_bounded(spark):
+    """Null ids, repeated ids and repeated rows do not swell a sample; bytes bound it."""
+    from relshape.llm.sampling import labelled, unlabelled
+
+    rows = [(None, f"text {i}") for i in range(3000)] + [(7, f"other {i}") for i in range(3000)] + [(8, "same")] * 3000 + [(i, "x" * 100) for i in range(100, 400)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    pool = unlabelled(docs, 500, docs.count())
+    assert 300 <= len(pool) <= 500 and pool == unlabelled(docs, 500, docs.count()) and pool.count("same") <= 1
+    labels = spark.createDataFrame([(i, i % 2) for i in range(400)] + [(None, 1)], "doc_id long, y int")
+    found = labelled(docs, labels, "y", 60)
+    assert all(30 <= sum(r[2] == y for r in found) <= 60 for y in (0, 1)) and all(i % 2 == y for i, _, y in found)
+    assert sum(len(t) for _, t, _ in labelled(docs, labels, "y", 60, most_bytes=4000)) <= 4000
+    assert labelled(docs, labels.limit(0), "y", 60) == []
+
+
 def test_vectors_bind_and_bundle():
     e = Encoder(256)
     codes, counts = e.grams("Ab 1-ab")
@@ -86,8 +121,8 @@ def test_quality_reads_whole_texts(monkeypatch):
     packer = quality.Packer(b"good words of a good text " * 40, b"win cash now click here " * 40)
     for n in (2048, 4096):
         head = noise(n).decode()
-        one, two = packer.evidence(head + "a" * 255), packer.evidence(head + noise(255).decode())
-        assert one[:-1] != two[:-1] and one[-1] == two[-1]
+        one, two = packer.evidence(head + "a" * 255), packer.evidence(head + ("win cash now click here " * 40)[:210])
+        assert one[0] != two[0] and one[3] != two[3]
     monkeypatch.setattr(quality, "TRAINED", 3)
     texts = ["a" * 2048 * 50, "b" * 100, "c" * 2048 * 2 + "d" * 255]
     parts = quality._training_parts(texts)
@@ -95,6 +130,51 @@ def test_quality_reads_whole_texts(monkeypatch):
     assert quality._training_parts([]) == [] and quality._training_parts(["", "x"]) == [b"x"]
 
 
+@pytest.mark.parametrize("text", ["", "word", "the end " * 3, "ab " * 900, "noise qzx 91 " * 400])
+def test_scores_follow_their_definitions(text):
+    """Scores of each model against a plain computation from its parts."""
+    import zstandard
+
+    from relshape.llm import quality, toxicity
+    from relshape.llm.langid import letter_vector
+
+    good, bad = [f"a quiet story number {i} about the sea and the hills" * 9 for i in range(40)], [f"win cash now {i} click here $$$" * 9 for i in range(40)]
+    model = quality.fit([(i, t, y) for i, (t, y) in enumerate([(t, 1) for t in good] + [(t, 0) for t in bad])], 0.8)
+
+    def packed(part, d):
+        return len(zstandard.ZstdCompressor(level=3, dict_data=d and zstandard.ZstdCompressionDict(d), write_content_size=False, write_dict_id=False).compress(part))
+
+    raw = text.encode()
+    cuts = [*range(0, len(raw), 2048), len(raw)]
+    if len(cuts) > 2 and cuts[-1] - cuts[-2] < 256:
+        del cuts[-2]
+    parts = [raw[a:b] for a, b in zip(cuts, cuts[1:])]
+    sizes = [(len(p), packed(p, model.good), packed(p, model.bad), packed(p, None)) for p in parts]
+    x = []
+    for by in (0, 3):
+        each = [(g - b) / (n, g, b, k)[by] for n, g, b, k in sizes]
+        x += [sum(g - b for _, g, b, _ in sizes) / sum(s[by] for s in sizes), min(each), max(each)] if parts else [0, 0, 0]
+    z = np.clip((np.array(x) - model.mean) / model.scale, -6, 6)
+    terms = [1.0, *z, *(z[i] * z[j] for i in range(6) for j in range(i, 6))]
+    want = 1 / (1 + np.exp(-np.clip(np.dot(terms, model.weights), -30, 30)))
+    assert quality.Quality.scores(model, quality.Packer(model.good, model.bad), [text])[0] == pytest.approx(want, abs=1e-9)
+
+    m = toxicity.Model({"word": 1.5, "4:nois": 2.0, "5:noise": -0.5, "end": 0.25}, -1.0, 2.0, 0.5)
+    seen = {"word": 1.5 * ("word" in text.split()), "noise": 2.0 * 0, "end": 0.25 * ("end" in text.split())}
+    seen["noise"] = 2.0 if "noise" in text else 0.0  # five letters: a beginning of four, none of five
+    assert m.score(text) == pytest.approx(1 / (1 + np.exp(-(2.0 * (-1.0 + sum(seen.values())) + 0.5))))
+
+    e = Encoder(128)
+    padded = "\0" + "".join(c if c.isalpha() else "\0" for c in text.lower()) + "\0"
+    while "\0\0" in padded:
+        padded = padded.replace("\0\0", "\0")
+    sums = np.zeros(128)
+    for i in range(len(padded) - 2):
+        sums += np.prod([np.roll(letter_vector(ord(padded[i + k]), 128, e.seed), 2 - k) for k in range(3)], axis=0)
+    got = dict(e.bundles([text]))
+    assert np.array_equal(got[0], sums) if any(c.isalpha() for c in text) else not got
+
+
 def test_nnpu_separates():
     rng = np.random.default_rng(0)
     noise = lambda: rng.integers(1, 50, 6)
