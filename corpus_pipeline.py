@@ -4,7 +4,8 @@ Each stage takes (spark, docs, sf_dir), works on all rows that the one before ke
 columns of documents; the last one adds token columns.  ``run`` writes each stage's rows to the shared folder and reads
 them again as the next one's input.
 
-Edge cases, by stage: texts that are null or have no letter go in the first; of documents linked by similarity 0.8 or
+Edge cases, by stage: texts that are null or have no letter go in the first, as do texts of 100 n-grams or more that resemble no learned
+language more than chance would; of documents linked by similarity 0.8 or
 more (and of repeated rows) the one with the smallest id stays; documents that hold a benchmark window go; spans of
 personal data give way to their kind in angle brackets, and ``n_chars`` follows; the tokens are those of the redacted text.
 An empty table passes through all stages; extra columns stay.
@@ -16,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from relshape.llm.bpe import encode_documents
-from relshape.llm.common import durable, read, row_key
+from relshape.llm.common import durable, read, row_key, text_or_empty
 from relshape.llm.decontam import decontaminate, keyed
 from relshape.llm.langid import fit_prototypes, keep_identified
 from relshape.llm.minhash import jaccard_classes
@@ -30,11 +31,10 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps one document of each group of near duplicates, the one with the smallest id."""
-    classes = jaccard_classes(docs.select("doc_id", "text"))
-    repeated = docs.select(row_key().alias("_k")).groupBy("_k").count().where("count > 1").limit(1).count()
-    rows = docs.dropDuplicates(["doc_id", "text"]) if repeated else docs
-    stay = classes.where("key = class_id").select(F.col("key").alias("_k")).distinct()
-    return rows.withColumn("_k", row_key()).join(stay, "_k", "left_semi").select(*docs.columns)
+    stay = jaccard_classes(docs.select("doc_id", "text")).where("stays").select(F.col("key").alias("_k"), F.col("text_hash").alias("_h")).distinct()
+    rows = docs.withColumns({"_k": row_key(), "_h": F.xxhash64(text_or_empty())}).join(stay, ["_k", "_h"], "left_semi")
+    repeated = rows.groupBy("_k", "_h").count().where("count > 1").take(1)
+    return (rows.dropDuplicates(["_k", "_h"]) if repeated else rows).select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
