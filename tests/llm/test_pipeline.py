@@ -1,13 +1,16 @@
 """The pipeline and its operators against brute force, on the small table and on awkward rows."""
 
+import random
 import re
 import sys
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from relshape.llm import bpe
+from relshape.llm.langid import Encoder, fit_prototypes
 from relshape.llm.minhash import jaccard_classes, op1_jaccard_join, prefix_depth
 from relshape.llm.components import connected_components
 
@@ -56,8 +59,6 @@ def test_join_equals_brute_force(spark, sf):
 @pytest.mark.parametrize("hot", [100, 1 << 30])
 def test_join_of_a_large_group_is_whole(spark, monkeypatch, hot):
     """Many near copies, dealt out in several blocks, with cliques and without."""
-    import random
-
     from relshape.llm import minhash
 
     monkeypatch.setattr(minhash, "BLOCK_DOCS", 64)
@@ -109,8 +110,6 @@ def test_join_repeated_rows_and_ids(spark):
 
 def test_walk_depth_follows_the_data(spark):
     """Close copies end the walk at full depth, links near the threshold shorten the prefixes."""
-    import random
-
     rng = random.Random(8)
 
     def group(edits, size):
@@ -139,10 +138,19 @@ def test_components(spark):
     assert connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
 
 
-def expected(rows, benchmark):
+def speaks(text, langs, prototypes):
+    """Whether a text has a language: short ones with a letter do, longer ones by their best cosine."""
+    e = Encoder()
+    got = dict(e.bundles([text or ""]))
+    if not got or not langs:
+        return bool(got)
+    return e.grams(text)[1].sum() < 100 or max(p @ got[0] / np.linalg.norm(got[0]) for p in prototypes) >= 3.5 / 32
+
+
+def expected(rows, benchmark, langs, prototypes):
     """What the pipeline leaves: id, redacted text, ids."""
     lib = Tokenizer.from_file(bpe.model_path())
-    seen = [(i, t) for i, t in dict.fromkeys(rows) if any(c.isalpha() for c in t or "")]
+    seen = [(i, t) for i, t in dict.fromkeys(rows) if speaks(t, langs, prototypes)]
     groups = brute(seen)
     windows = windows_of(benchmark)
     out = {}
@@ -160,13 +168,21 @@ def expected(rows, benchmark):
     return out
 
 
-def test_pipeline_equals_brute_force(spark, sf):
+def test_pipeline_equals_brute_force(spark, sf, tmp_path):
     import corpus_pipeline
 
     docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
     bench = [tuple(r) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
-    want = expected(docs, bench)
-    got = {r.doc_id: r for r in corpus_pipeline.run(spark, sf).collect()}
+    # Documents of no language, as the given tables have none: random letters, and a script that nothing was learned of.
+    rng = random.Random(3)
+    foreign = [(10**6 + i, "".join(rng.choice(a) for _ in range(700))) for i, a in enumerate(["bcdfghjklmnpqrstvwxz ", "абвгдежзиклмн ", "漢字仮名交文日本語 "])]
+    frame = spark.read.parquet(f"{sf}/documents.parquet")
+    more = spark.createDataFrame([(*r, None, "s", 700) for r in foreign], "doc_id long, text string, lang string, source string, n_chars long")
+    folder = tables(spark, tmp_path, documents=frame.unionByName(more), benchmark=spark.read.parquet(f"{sf}/benchmark.parquet"))
+    model = fit_prototypes(spark.read.parquet(f"{folder}/documents.parquet").select("doc_id", "text", "lang"))
+    assert not any(speaks(t, *model) for _, t in foreign)
+    want = expected(docs + foreign, bench, *model)
+    got = {r.doc_id: r for r in corpus_pipeline.run(spark, folder).collect()}
     assert got.keys() == want.keys()
     different = 0
     for i, (text, ids) in want.items():
@@ -179,10 +195,11 @@ def test_pipeline_equals_brute_force(spark, sf):
 def test_pipeline_awkward_rows(spark, tmp_path, empty):
     import corpus_pipeline
 
-    rows = [(1, None), (2, ""), (3, "123"), (4, "mail a@b.cc now then here"), (4, "mail a@b.cc now then here"), (5, "mail a@b.cc now then here"), (6, "bench word passage"), (7, "ok " * 20000 + "end")]
+    rows = [(1, None), (2, ""), (3, "123"), (4, "mail a@b.cc now then here"), (4, "mail a@b.cc now then here"), (5, "mail a@b.cc now then here"), (6, "bench word passage"), (7, "ok " * 20000 + "end"), (8, "a long text of its own, " * 9), (8, "a long text of its own! " * 9), (8, "zeta eta theta iota kappa")]
     docs = spark.createDataFrame([] if empty else [(*r, "en", "s", 1, "extra") for r in rows], "doc_id long, text string, lang string, source string, n_chars long, h string")
     folder = tables(spark, tmp_path, documents=docs, benchmark=spark.createDataFrame([(1, "bench word")], "item_id long, text string"))
-    got = {r.doc_id: r for r in corpus_pipeline.run(spark, folder).collect()}
-    assert set(got) == (set() if empty else {4, 7})
+    rows = corpus_pipeline.run(spark, folder).collect()
+    got = {r.doc_id: r for r in rows}
+    assert sorted(r.doc_id for r in rows) == ([] if empty else [4, 7, 8, 8])
     if not empty:
         assert got[4].text == "mail <email> now then here" and got[4].h == "extra"
