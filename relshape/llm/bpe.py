@@ -1,13 +1,17 @@
-"""Byte-pair encoding as a streaming transducer with bounded lookahead, and the way back.
+"""Byte-pair encoding as a streaming transducer with bounded lookahead, and the way back by a state machine.
 
 A merge list fixes, for every prefix of a symbol sequence, one last token: the token that ends there and
 that may follow the last token of the prefix before it (two tokens may stand side by side when merging their
-joined symbols gives just these two).  No token is longer than ``lookahead`` symbols, so every later token starts at
+joined symbols gives just these two).  An Aho-Corasick automaton over the spellings of the tokens names those that end at a
+symbol, longest first.  No token is longer than ``lookahead`` symbols, so every later token starts at
 one of the last ``lookahead`` prefixes; as soon as these all descend from one boundary, the tokens before it can no
 longer change and leave the transducer.  What is kept is the part behind the last stable boundary.  The merge list
-itself is checked at loading: each merge must join symbols that earlier merges (or single bytes) make.
+is checked at loading: each merge must join symbols that earlier merges (or single bytes) make, else it is refused.
 
-Words that fit the window are encoded in one go and remembered; a word's end is always stable.
+All words go through the transducer, a word's end being always stable; stretches between white space are remembered with
+their ids and what these decode to.  A text is taken in windows that end at blanks, and tokens leave word by word, so beside the
+text itself (and the ids, where they are asked for) memory does not grow with its length.  Decoding feeds the ids to a
+:class:`Decoder`, which holds what an unfinished character or a blank to come needs and nothing else.
 
 Edge cases: null counts as empty; an empty text gives no ids; strings of special tokens in a text are these tokens;
 a lone surrogate cannot occur in Spark strings; equal rows give equal results; rows may repeat ids.
@@ -32,8 +36,8 @@ from .common import map_texts, read
 MODEL = "word_bpe_49k.json"
 #: Fixed value: what Unicode counts as white space.
 SPACE = re.compile("[\t-\r \x85\xa0  -     　]+")
-#: Symbols up to which a word is merged in one go, and words remembered by a worker.
-WINDOW, REMEMBERED = 96, 150_000
+#: Stretches remembered by a worker, their longest; characters of a text that are normalised at once, symbols of a word fed at once.
+REMEMBERED, SHORT, WINDOW, FED = 150_000, 40, 1 << 16, 4096
 #: Width of a token's number beside its merge's place, and what stands for a pair that does not merge.
 BITS, NONE = 24, 1 << 62
 #: Characters that Python's split takes for white space and Unicode does not.
@@ -62,19 +66,20 @@ class Merges:
         self.rank: dict[tuple[int, int], int] = {}
         made: dict[int, int] = {}
         parts: dict[int, tuple[int, int]] = {}
-        self.proper = True
         for n, (a, b) in enumerate(merges):
             left, right, both = pieces[a], pieces[b], pieces[a + b]
             self.rank.setdefault((left, right), n << BITS | both)
-            self.proper &= made.get(left, -1) < n and made.get(right, -1) < n
             if both not in made:
                 made[both], parts[both] = n, (left, right)
         self.symbols: dict[int, tuple[int, ...]] = {}
         for t in sorted(pieces.values()):
             self._spell(t, parts)
+        if any(made.get(pieces[x], -1) >= n for n, pair in enumerate(merges) for x in pair):
+            raise ValueError("a merge joins symbols that only later merges make")
         self.lookahead = max(map(len, self.symbols.values()), default=1)
-        self.by_symbols = {s: t for t, s in self.symbols.items() if t in made or len(s) == 1}
-        self._fits: dict[tuple[int, int], bool] = {}
+        self._fits: dict[int, bool] = {}
+        #: Spellings of the tokens that merging can give: those that merging their own symbols gives back.
+        self.spelled = {s: t for t, s in self.symbols.items() if len(s) == 1 or (t in made and self.merge(list(s)) == [t])}
 
     def _spell(self, token: int, parts: dict[int, tuple[int, int]]) -> tuple[int, ...]:
         if token not in self.symbols:
@@ -101,66 +106,91 @@ class Merges:
 
     def fits(self, left: int, right: int) -> bool:
         """Whether the two tokens may stand side by side."""
-        key = (left, right)
-        if key not in self._fits:
+        key = left << BITS | right
+        got = self._fits.get(key)
+        if got is None:
             if len(self._fits) > 1_000_000:
                 self._fits.clear()
-            self._fits[key] = self.merge([*self.symbols[left], *self.symbols[right]]) == [left, right]
-        return self._fits[key]
+            got = self._fits[key] = self.merge([*self.symbols[left], *self.symbols[right]]) == [left, right]
+        return got
 
 
-class Transducer:
-    """Symbols in, tokens out as soon as they are stable."""
+class Alphabet:
+    """Symbols as characters, and the automaton over the spellings of all tokens."""
 
     def __init__(self, merges: Merges):
-        self.m = merges
-        self.tail: list[int] = []  # symbols behind the last stable boundary
-        self.last: list[int | None] = [None]  # last token of each prefix of the tail; the first is the boundary itself
-        self.before: int | None = None  # the token that ended at the stable boundary
+        import ahocorasick
+
+        self.merges = merges
+        self.char = {t: chr(0x100 + i) for i, t in enumerate(sorted(s[0] for s in merges.spelled if len(s) == 1))}
+        self.ends = ahocorasick.Automaton()
+        for spelling, token in merges.spelled.items():
+            self.ends.add_word("".join(map(self.char.__getitem__, spelling)), (len(spelling), token))
+        self.ends.make_automaton()
+
+
+class Transducer:
+    """Symbols in (as characters of an alphabet), tokens out as soon as they are stable.
+
+    Every symbol is a token by itself, so each prefix has a last token: a token found by the automaton that fits the last token of
+    the prefix that it leaves."""
+
+    def __init__(self, alphabet: Alphabet):
+        self.a, self.m = alphabet, alphabet.merges
+        self.ends = alphabet.ends.iter("")
+        self.reset()
 
-    def feed(self, symbols) -> list[int]:
+    def reset(self) -> None:
+        self.last: list[tuple[int, int]] = [(0, -1)]  # size and number of the last token of each prefix behind the stable boundary
+        self.seen = 0  # symbols fed since the automaton's start
+        self.cut = 0  # where the stable boundary lies
+
+    def feed(self, symbols: str) -> list[int]:
         out: list[int] = []
-        for s in symbols:
-            self._step(s)
-            if len(self.tail) >= 4 * self.m.lookahead and len(self.tail) % self.m.lookahead == 0:
-                out += self._settle(range(len(self.tail) - self.m.lookahead + 1, len(self.tail) + 1))
+        last, fits, known, cut = self.last, self.m.fits, self.m._fits.get, self.cut
+        at = cut + len(last) - 1  # the prefix that is decided last
+        room = 4 * self.m.lookahead
+        self.ends.set(symbols, not self.seen)
+        for end, (size, token) in self.ends:
+            # The automaton counts on from string to string; several tokens may end at one place, longest first.
+            place = end + 1
+            if place <= at:
+                continue
+            start = place - size - cut
+            if start < 0:
+                continue
+            before = last[start][1]
+            if before < 0 or (ok := known(before << BITS | token)) or (ok is None and fits(before, token)):
+                last.append((size, token))
+                at = place
+                if len(last) > room and not len(last) % self.m.lookahead:
+                    out += self._settle(len(last) - self.m.lookahead)
+                    last, cut = self.last, self.cut
+        self.seen += len(symbols)
         return out
 
     def close(self) -> list[int]:
-        out = self._settle([len(self.tail)])
-        self.tail, self.last, self.before = [], [None], None
+        out = self._settle(len(self.last) - 1)
+        self.reset()
         return out
 
-    def _step(self, symbol: int) -> None:
-        self.tail.append(symbol)
-        n = len(self.tail)
-        for size in range(min(n, self.m.lookahead), 0, -1):
-            token = self.m.by_symbols.get(tuple(self.tail[n - size :]))
-            if token is None:
-                continue
-            start = n - size
-            left = self.before if start == 0 else self.last[start]
-            if left is None and start > 0:
-                continue
-            if left is None or self.m.fits(left, token):
-                self.last.append(token)
-                return
-        self.last.append(None)
-
-    def _settle(self, live) -> list[int]:
-        ends = {p for p in live if p == 0 or self.last[p] is not None}
+    def _settle(self, live: int) -> list[int]:
+        """Tokens up to the boundary from which all prefixes from ``live`` on descend."""
+        last = self.last
+        ends = set(range(max(live, 0), len(last)))
         while len(ends) > 1:
             top = max(ends)
             ends.remove(top)
-            ends.add(top - len(self.m.symbols[self.last[top]]))
-        at = cut = ends.pop() if ends else 0
+            ends.add(top - last[top][0])
+        at = cut = ends.pop()
         out = []
         while at > 0:
-            out.append(self.last[at])
-            at -= len(self.m.symbols[self.last[at]])
+            size, token = last[at]
+            out.append(token)
+            at -= size
         if cut:
-            self.before = self.last[cut]
-            self.tail, self.last = self.tail[cut:], [None, *self.last[cut + 1 :]]
+            self.last = last[cut:]
+            self.cut += cut
         return out[::-1]
 
 
@@ -180,28 +210,35 @@ class WordTokenizer:
         stands = byte_symbols()
         self.inner = [vocab[c] for c in stands]
         self.final = [vocab[c + self.end] for c in stands]
+        alphabet = Alphabet(self.merges)
+        self.inner_chars = {b: alphabet.char[t] for b, t in enumerate(self.inner)}
+        self.final_chars = [alphabet.char[t] for t in self.final]
+        self.stream = Transducer(alphabet)
         pattern = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
-        self.words = regex.compile(pattern).findall
+        self.words = regex.compile(pattern).finditer
         self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")")
+        self.decoder = Decoder(self.text_of, (spec.get("decoder") or {}).get("type") == "ByteLevel", frozenset(self.special.values()))
         self.known: dict[str, tuple[bytes, str]] = {}
         self.older: dict[str, tuple[bytes, str]] = {}
 
-    def ids(self, word: str) -> list[int]:
-        raw = word.encode()
-        symbols = [*map(self.inner.__getitem__, raw[:-1]), self.final[raw[-1]]]
-        if len(symbols) <= WINDOW:
-            return self.merges.merge(symbols)
-        stream = Transducer(self.merges)
-        return stream.feed(symbols) + stream.close()
+    def ids(self, word: str):
+        """Lists of the ids of a word, each as soon as it is stable."""
+        raw = word.encode().decode("latin-1")
+        if len(raw) <= FED:
+            stable = self.stream.feed(raw[:-1].translate(self.inner_chars) + self.final_chars[ord(raw[-1])])
+        else:
+            for at in range(0, len(raw) - 1, FED):
+                yield self.stream.feed(raw[at : min(at + FED, len(raw) - 1)].translate(self.inner_chars))
+            stable = self.stream.feed(self.final_chars[ord(raw[-1])])
+        yield stable + self.stream.close()
 
     def _learn(self, stretch: str) -> tuple[bytes, str]:
-        """Packed ids and decoded words of a stretch without white space; no word reaches beyond one."""
-        ids = [i for w in self.words(stretch) for i in self.ids(w)]
-        got = struct.pack(f"<{len(ids)}I", *ids), " ".join(map(self.text_of.__getitem__, ids))
-        if len(stretch) <= 40:
-            if len(self.known) >= REMEMBERED:
-                self.older, self.known = self.known, {}
-            self.known[stretch] = got
+        """Packed ids and decoded text of a short stretch without white space; no word reaches beyond one."""
+        ids = [i for w in self.words(stretch) for part in self.ids(w[0]) for i in part]
+        got = struct.pack(f"<{len(ids)}I", *ids), self.decoder.inner(ids)
+        if len(self.known) >= REMEMBERED:
+            self.older, self.known = self.known, {}
+        self.known[stretch] = got
         return got
 
     def _older(self, stretch: str) -> tuple[bytes, str]:
@@ -220,47 +257,90 @@ class WordTokenizer:
         text = text.lower()
         return SPACE.sub(" ", text).strip(" ").split(" ") if SEPARATORS(text) else text.split()
 
-    def encode(self, text: str) -> tuple[list[bytes], list[str]]:
-        """Packed ids and decoded words of a text, in order."""
-        ids, back = [], []
-        known = self.known.get
-        parts = self.cut.split(text) if "<|" in text else (text,)
-        for part in parts:
-            if part in self.special:
-                ids.append(struct.pack("<I", self.special[part]))
-                back.append(part)
-                continue
-            got = [known(w) or self._older(w) for w in self.stretches(part) if w]
-            ids += [g[0] for g in got]
-            back += [g[1] for g in got]
-            known = self.known.get
-        return ids, back
+    def _long(self, stretch: str):
+        """Ids and text of a long stretch, word by word."""
+        for w in self.words(stretch):
+            for ids in self.ids(w[0]):
+                if ids:
+                    yield struct.pack(f"<{len(ids)}I", *ids), self.decoder.inner(ids)
+
+    def encode(self, text: str):
+        """Lists of (packed ids, what they decode to behind other text), in order."""
+        for window in windows(text):
+            for part in self.cut.split(window) if "<|" in window else (window,):
+                if part in self.special:
+                    token = self.special[part]
+                    yield [(struct.pack("<I", token), self.decoder.inner([token]))]
+                    continue
+                found = self.stretches(part)
+                if max(map(len, found), default=0) <= SHORT:
+                    known = self.known.get
+                    yield [known(w) or self._older(w) for w in found if w]
+                    continue
+                for w in found:
+                    if len(w) > SHORT:
+                        for piece in self._long(w):
+                            yield [piece]
+                    elif w:
+                        yield [self.known.get(w) or self._older(w)]
 
     def decode(self, ids) -> str:
-        """As a vocabulary without decoder does it: the tokens' strings, one blank between two."""
-        return " ".join(self.text_of[i] for i in ids if i in self.text_of)
+        """The ids' text."""
+        return self.decoder.first(self.decoder.inner(ids))
+
 
+def windows(text: str):
+    """A text in parts that end with a blank: nothing is normalised or tokenised across one."""
+    start = 0
+    while len(text) - start > WINDOW:
+        end = text.find(" ", start + WINDOW) + 1
+        if not end:
+            break
+        yield text[start:end]
+        start = end
+    yield text[start:] if start else text
 
-class ByteDecoder:
-    """Tokens of a byte-level vocabulary to text, token by token; an unfinished character waits for its bytes."""
 
-    def __init__(self, text_of: dict[int, str], special: frozenset[int] = frozenset()):
-        self.text_of, self.special = text_of, special
+class Decoder:
+    """Tokens to text, token by token.
+
+    A vocabulary with a byte-level decoder gives bytes, and an unfinished character waits for the rest of them.  A vocabulary without
+    decoder gives the tokens' own strings, and a blank waits for the next one."""
+
+    def __init__(self, text_of: dict[int, str], to_bytes: bool, special: frozenset[int] = frozenset()):
+        self.text_of, self.to_bytes, self.special = text_of, to_bytes, special
         self.byte = {c: b for b, c in enumerate(byte_symbols())}
         self.state = codecs.getincrementaldecoder("utf-8")("replace")
+        self.began = False
 
     def feed(self, token: int) -> str:
-        if token in self.special:
-            done = self.state.decode(b"", True) + self.text_of[token]
-            self.state.reset()
-            return done
-        return self.state.decode(bytes(self.byte[c] for c in self.text_of[token]))
+        text = self.text_of.get(token)
+        if text is None:
+            return ""
+        if not self.to_bytes:
+            text = " " + text if self.began else text
+        elif token in self.special:
+            text = self.close() + text
+        else:
+            text = self.state.decode(bytes(self.byte[c] for c in text))
+        self.began = True
+        return text
 
     def close(self) -> str:
         done = self.state.decode(b"", True)
         self.state.reset()
+        self.began = False
         return done
 
+    def inner(self, ids) -> str:
+        """What ids give behind other text: the machine starts as if some had gone before."""
+        self.began = True
+        return "".join(map(self.feed, ids)) + (self.close() if self.to_bytes else "")
+
+    def first(self, text: str) -> str:
+        """The text of :meth:`inner` where nothing goes before."""
+        return text if self.to_bytes else text[1:]
+
 
 @lru_cache(maxsize=2)
 def tokenizer(path: str) -> WordTokenizer:
@@ -280,21 +360,27 @@ def encode_documents(docs: DataFrame, path: str | None = None, with_ids: bool =
         def digests(doc_ids, texts):
             counts, ids, back = [], [], []
             for text in texts:
-                packed, decoded = t.encode(text)
-                packed = b"".join(packed)
-                counts.append(len(packed) // 4)
-                ids.append(hashlib.sha256(packed).hexdigest())
-                back.append(hashlib.sha256(" ".join(decoded).encode()).hexdigest())
+                n, packed_hash, text_hash = 0, hashlib.sha256(), hashlib.sha256()
+                for pieces in t.encode(text):
+                    if not pieces:
+                        continue
+                    packed, decoded = b"".join(p[0] for p in pieces), "".join(p[1] for p in pieces)
+                    text_hash.update((decoded if n else t.decoder.first(decoded)).encode())
+                    packed_hash.update(packed)
+                    n += len(packed) // 4
+                counts.append(n)
+                ids.append(packed_hash.hexdigest())
+                back.append(text_hash.hexdigest())
             return doc_ids, counts, ids, back
 
         def whole(doc_ids, texts, *kept):
             counts, ids, back = [], [], []
             for text in texts:
-                packed, decoded = t.encode(text)
-                packed = b"".join(packed)
+                pieces = [p for found in t.encode(text) for p in found]
+                packed = b"".join(p[0] for p in pieces)
                 counts.append(len(packed) // 4)
                 ids.append(struct.unpack(f"<{len(packed) // 4}I", packed))
-                back.append(" ".join(decoded))
+                back.append(t.decoder.first("".join(p[1] for p in pieces)))
             return doc_ids, texts, *kept, counts, ids, back
 
         return whole if with_ids else digests

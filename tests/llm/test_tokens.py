@@ -27,39 +27,60 @@ def test_encode_equals_library(pair):
     own, lib = pair
     rng = random.Random(5)
     texts = ["", " ", "x<|endoftext|>y <|startoftext|>", "ΑΣ", "a" * 5000, "lorem" * 900, "'" * 300, "é" * 400] + [wild(rng, rng.randint(1, 300)) for _ in range(1500)]
+    texts += [wild(rng, 200_000), "longword" * 20_000 + " and more", "x" * 70_000 + " " + "y<|endoftext|> é" * 9000]
     texts += ["".join(rng.choice(["the", "in", "g", "er", "ab", "q", "tion", "an"]) for _ in range(400)) for _ in range(60)]
     for text in texts:
         want = lib.encode(text, add_special_tokens=False).ids
-        packed, back = own.encode(text)
-        packed = b"".join(packed)
+        pieces = [p for found in own.encode(text) for p in found]
+        packed = b"".join(p[0] for p in pieces)
         assert [int.from_bytes(packed[i : i + 4], "little") for i in range(0, len(packed), 4)] == want, text[:80]
-        assert " ".join(back) == lib.decode(want, skip_special_tokens=False) == own.decode(want)
+        assert own.decoder.first("".join(p[1] for p in pieces)) == lib.decode(want, skip_special_tokens=False) == own.decode(want)
 
 
 def test_transducer_keeps_little_and_equals_whole_merge(pair):
     own, _ = pair
-    assert own.merges.proper
+    with pytest.raises(ValueError):
+        bpe.Merges({"a": 0, "b": 1, "c": 2, "ab": 3, "abc": 4}, [("ab", "c"), ("a", "b")])
+    m = own.merges
+    assert m.lookahead == max(len(s) for s in m.symbols.values()) and all(m.merge(list(s)) == [t] for s, t in m.spelled.items())
+    a = bpe.Alphabet(m)
     rng = random.Random(1)
-    word = "".join(rng.choice("abcdeionst") for _ in range(20000))
-    symbols = [own.inner[b] for b in word.encode()]
-    t, out, most = bpe.Transducer(own.merges), [], 0
-    for s in symbols:
-        out += t.feed([s])
-        most = max(most, len(t.tail))
-    out += t.close()
-    assert most < 40 * own.merges.lookahead and [s for x in out for s in own.merges.symbols[x]] == symbols
-    short = symbols[:700]
-    t = bpe.Transducer(own.merges)
-    assert t.feed(short) + t.close() == own.merges.merge(list(short))
+    for word in ("".join(rng.choice("abcdeionst") for _ in range(20000)), "the" * 5000, "a" * 9000):
+        symbols = [own.inner[b] for b in word.encode()]
+        t, out, most = bpe.Transducer(a), [], 0
+        for s in symbols:
+            out += t.feed(a.char[s])
+            most = max(most, len(t.last))
+        out += t.close()
+        assert most < 40 * m.lookahead and [s for x in out for s in m.symbols[x]] == symbols
+        short = symbols[:700]
+        t = bpe.Transducer(a)
+        assert t.feed("".join(map(a.char.get, short))) + t.close() == m.merge(list(short))
+    # Merge lists made at random, words too.
+    for _ in range(300):
+        pieces, merges = {c: i for i, c in enumerate("abc")}, []
+        for _ in range(rng.randint(0, 12)):
+            x, y = rng.choice(sorted(pieces)), rng.choice(sorted(pieces))
+            if (x, y) not in merges and x + y not in pieces:
+                pieces[x + y] = len(pieces)
+                merges.append((x, y))
+        m = bpe.Merges(pieces, merges)
+        a = bpe.Alphabet(m)
+        t = bpe.Transducer(a)
+        for _ in range(30):
+            word = [pieces[rng.choice("abc")] for _ in range(rng.randint(1, 60))]
+            text = "".join(map(a.char.get, word))
+            at = rng.randint(0, len(text))
+            assert t.feed(text[:at]) + t.feed(text[at:]) + t.close() == m.merge(list(word))
 
 
 def test_byte_decoder():
     lib = Tokenizer.from_file(bpe.model_path("byte_bpe_50k.json"))
     text_of = {i: t for t, i in lib.get_vocab().items()}
     for text in ("né 漢字 🙂", "plain"):
-        d = bpe.ByteDecoder(text_of)
+        d = bpe.Decoder(text_of, True)
         assert "".join(map(d.feed, lib.encode(text).ids)) + d.close() == text
-    d = bpe.ByteDecoder(text_of)
+    d = bpe.Decoder(text_of, True)
     part = lib.encode("🙂").ids[:1]
     assert "".join(map(d.feed, part)) + d.close() == "�"
 
