@@ -2,8 +2,8 @@
 
 A merge list fixes, for every prefix of a symbol sequence, one last token: the token that ends there and
 that may follow the last token of the prefix before it (two tokens may stand side by side when merging their
-joined symbols gives just these two).  An Aho-Corasick automaton over the spellings of the tokens names those that end at a
-symbol, longest first.  No token is longer than ``lookahead`` symbols, so every later token starts at
+joined symbols gives just these two).  An Aho-Corasick automaton over the spellings of the tokens, its
+states made when first reached, names those that end at a symbol, longest first.  No token is longer than ``lookahead`` symbols, so every later token starts at
 one of the last ``lookahead`` prefixes; as soon as these all descend from one boundary, the tokens before it can no
 longer change and leave the transducer.  What is kept is the part behind the last stable boundary.  The merge list
 is checked at loading: each merge must join symbols that earlier merges (or single bytes) make, else it is refused.
@@ -38,6 +38,8 @@ MODEL = "word_bpe_49k.json"
 SPACE = re.compile("[\t-\r \x85\xa0  -     　]+")
 #: Stretches remembered by a worker, their longest; characters of a text that are normalised at once, symbols of a word fed at once.
 REMEMBERED, SHORT, WINDOW, FED = 150_000, 40, 1 << 16, 4096
+#: Symbols of a word's beginning that is remembered; fewer than a merge list's lookahead, or nothing is.
+HEAD = 5
 #: Width of a token's number beside its merge's place, and what stands for a pair that does not merge.
 BITS, NONE = 24, 1 << 62
 #: Characters that Python's split takes for white space and Unicode does not.
@@ -77,6 +79,7 @@ class Merges:
         if any(made.get(pieces[x], -1) >= n for n, pair in enumerate(merges) for x in pair):
             raise ValueError("a merge joins symbols that only later merges make")
         self.lookahead = max(map(len, self.symbols.values()), default=1)
+        self.sizes = {t: len(s) for t, s in self.symbols.items()}
         self._fits: dict[int, bool] = {}
         #: Spellings of the tokens that merging can give: those that merging their own symbols gives back.
         self.spelled = {s: t for t, s in self.symbols.items() if len(s) == 1 or (t in made and self.merge(list(s)) == [t])}
@@ -115,83 +118,126 @@ class Merges:
         return got
 
 
+class State(dict):
+    """A state of the automaton: the symbols' next states, made when first taken, and (size, token) of the tokens that end here, longest first."""
+
+    __slots__ = ("alphabet", "ends", "text")
+
+    def __init__(self, alphabet: Alphabet, text: str):
+        self.alphabet, self.text = alphabet, text
+        found = ((len(text) - i, alphabet.tokens.get(text[i:])) for i in range(len(text)))
+        self.ends = tuple((n, t) for n, t in found if t is not None)
+
+    def __missing__(self, symbol: str) -> State:
+        text, a = self.text + symbol, self.alphabet
+        while text not in a.begun:
+            text = text[1:]
+        state = a.states.get(text)
+        if state is None:
+            state = a.states[text] = State(a, text)
+        self[symbol] = state
+        return state
+
+
 class Alphabet:
     """Symbols as characters, and the automaton over the spellings of all tokens."""
 
     def __init__(self, merges: Merges):
-        import ahocorasick
-
         self.merges = merges
         self.char = {t: chr(0x100 + i) for i, t in enumerate(sorted(s[0] for s in merges.spelled if len(s) == 1))}
-        self.ends = ahocorasick.Automaton()
-        for spelling, token in merges.spelled.items():
-            self.ends.add_word("".join(map(self.char.__getitem__, spelling)), (len(spelling), token))
-        self.ends.make_automaton()
+        self.tokens = {"".join(map(self.char.__getitem__, s)): t for s, t in merges.spelled.items()}
+        self.begun = {s[:n] for s in self.tokens for n in range(len(s) + 1)} | {""}
+        self.states: dict[str, State] = {}
+        self.start = self.states[""] = State(self, "")
 
 
 class Transducer:
     """Symbols in (as characters of an alphabet), tokens out as soon as they are stable.
 
-    Every symbol is a token by itself, so each prefix has a last token: a token found by the automaton that fits the last token of
-    the prefix that it leaves."""
+    Every symbol is a token by itself, so each prefix has a last token: the longest that the automaton finds there and that fits the
+    last token of the prefix that it leaves."""
 
     def __init__(self, alphabet: Alphabet):
         self.a, self.m = alphabet, alphabet.merges
-        self.ends = alphabet.ends.iter("")
+        #: Where the machine stands after the first ``HEAD`` symbols of a word: words begin alike.
+        self.heads: dict[str, tuple[State, list[int]]] = {}
         self.reset()
 
     def reset(self) -> None:
-        self.last: list[tuple[int, int]] = [(0, -1)]  # size and number of the last token of each prefix behind the stable boundary
-        self.seen = 0  # symbols fed since the automaton's start
-        self.cut = 0  # where the stable boundary lies
+        self.state = self.a.start
+        self.last: list[int] = [-1]  # the last token of each prefix behind the stable boundary
 
     def feed(self, symbols: str) -> list[int]:
-        out: list[int] = []
-        last, fits, known, cut = self.last, self.m.fits, self.m._fits.get, self.cut
-        at = cut + len(last) - 1  # the prefix that is decided last
-        room = 4 * self.m.lookahead
-        self.ends.set(symbols, not self.seen)
-        for end, (size, token) in self.ends:
-            # The automaton counts on from string to string; several tokens may end at one place, longest first.
-            place = end + 1
-            if place <= at:
-                continue
-            start = place - size - cut
-            if start < 0:
-                continue
-            before = last[start][1]
-            if before < 0 or (ok := known(before << BITS | token)) or (ok is None and fits(before, token)):
-                last.append((size, token))
-                at = place
-                if len(last) > room and not len(last) % self.m.lookahead:
-                    out += self._settle(len(last) - self.m.lookahead)
-                    last, cut = self.last, self.cut
-        self.seen += len(symbols)
+        """Tokens that are stable now."""
+        if HEAD < min(len(symbols), self.m.lookahead) and self.state is self.a.start:
+            head = symbols[:HEAD]
+            found = self.heads.get(head)
+            if found is None:
+                self.feed(head)
+                if len(self.heads) >= REMEMBERED:
+                    self.heads.clear()
+                found = self.heads[head] = self.state, self.last
+            self.state, self.last = found[0], found[1][:]
+            symbols = symbols[HEAD:]
+        last, state, fits, known = self.last, self.state, self.m.fits, self.m._fits.get
+        room, n, out = 4 * self.m.lookahead, len(self.last), []
+        for symbol in symbols:
+            state = state[symbol]
+            for size, token in state.ends:
+                if size > n:
+                    continue  # it would begin before the stable boundary
+                before = last[n - size]
+                if before >= 0:
+                    ok = known(before << BITS | token)
+                    if not (fits(before, token) if ok is None else ok):
+                        continue
+                last.append(token)
+                n += 1
+                break
+            if n > room:
+                out += self._settle(n - self.m.lookahead)
+                last = self.last
+                n = len(last)
+                room = max(4 * self.m.lookahead, n + self.m.lookahead)
+        self.state = state
         return out
 
     def close(self) -> list[int]:
-        out = self._settle(len(self.last) - 1)
+        out = self._tokens(len(self.last) - 1)
         self.reset()
         return out
 
+    def _tokens(self, at: int) -> list[int]:
+        """The tokens that lead to a prefix."""
+        out, last, sizes = [], self.last, self.m.sizes
+        while at > 0:
+            token = last[at]
+            out.append(token)
+            at -= sizes[token]
+        out.reverse()
+        return out
+
     def _settle(self, live: int) -> list[int]:
         """Tokens up to the boundary from which all prefixes from ``live`` on descend."""
-        last = self.last
-        ends = set(range(max(live, 0), len(last)))
+        last, sizes = self.last, self.m.sizes
+        ends = set(range(live, len(last)))
         while len(ends) > 1:
             top = max(ends)
             ends.remove(top)
-            ends.add(top - last[top][0])
-        at = cut = ends.pop()
-        out = []
-        while at > 0:
-            size, token = last[at]
-            out.append(token)
-            at -= size
+            ends.add(top - sizes[last[top]])
+        cut = ends.pop()
+        out = self._tokens(cut)
         if cut:
             self.last = last[cut:]
-            self.cut += cut
-        return out[::-1]
+        return out
+
+
+#: Packers of up to 64 ids.
+_PACKERS = [struct.Struct(f"<{n}I").pack for n in range(64)]
+
+
+def _pack(ids: list[int]) -> bytes:
+    return _PACKERS[len(ids)](*ids) if len(ids) < 64 else struct.pack(f"<{len(ids)}I", *ids)
 
 
 class WordTokenizer:
@@ -215,27 +261,35 @@ class WordTokenizer:
         self.final_chars = [alphabet.char[t] for t in self.final]
         self.stream = Transducer(alphabet)
         pattern = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
-        self.words = regex.compile(pattern).finditer
+        self.words, self.word_by_word = regex.compile(pattern).findall, regex.compile(pattern).finditer
         self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")")
         self.decoder = Decoder(self.text_of, (spec.get("decoder") or {}).get("type") == "ByteLevel", frozenset(self.special.values()))
         self.known: dict[str, tuple[bytes, str]] = {}
         self.older: dict[str, tuple[bytes, str]] = {}
+        self.spoken: dict[str, list[int]] = {}
 
     def ids(self, word: str):
         """Lists of the ids of a word, each as soon as it is stable."""
         raw = word.encode().decode("latin-1")
-        if len(raw) <= FED:
-            stable = self.stream.feed(raw[:-1].translate(self.inner_chars) + self.final_chars[ord(raw[-1])])
-        else:
-            for at in range(0, len(raw) - 1, FED):
-                yield self.stream.feed(raw[at : min(at + FED, len(raw) - 1)].translate(self.inner_chars))
-            stable = self.stream.feed(self.final_chars[ord(raw[-1])])
-        yield stable + self.stream.close()
+        for at in range(0, len(raw) - 1, FED):
+            yield self.stream.feed(raw[at : min(at + FED, len(raw) - 1)].translate(self.inner_chars))
+        yield self.stream.feed(self.final_chars[ord(raw[-1])]) + self.stream.close()
+
+    def _word(self, word: str) -> list[int]:
+        """Ids of a word of a short stretch, remembered: many stretches hold the same word beside other marks."""
+        raw = word.encode().decode("latin-1")
+        ids = self.stream.feed(raw[:-1].translate(self.inner_chars) + self.final_chars[ord(raw[-1])]) + self.stream.close()
+        if len(self.spoken) >= REMEMBERED:
+            self.spoken.clear()
+        self.spoken[word] = ids
+        return ids
 
     def _learn(self, stretch: str) -> tuple[bytes, str]:
         """Packed ids and decoded text of a short stretch without white space; no word reaches beyond one."""
-        ids = [i for w in self.words(stretch) for part in self.ids(w[0]) for i in part]
-        got = struct.pack(f"<{len(ids)}I", *ids), self.decoder.inner(ids)
+        known, ids = self.spoken.get, []
+        for w in self.words(stretch):
+            ids += known(w) or self._word(w)
+        got = _pack(ids), self.decoder.inner(ids)
         if len(self.known) >= REMEMBERED:
             self.older, self.known = self.known, {}
         self.known[stretch] = got
@@ -259,10 +313,10 @@ class WordTokenizer:
 
     def _long(self, stretch: str):
         """Ids and text of a long stretch, word by word."""
-        for w in self.words(stretch):
+        for w in self.word_by_word(stretch):
             for ids in self.ids(w[0]):
                 if ids:
-                    yield struct.pack(f"<{len(ids)}I", *ids), self.decoder.inner(ids)
+                    yield _pack(ids), self.decoder.inner(ids)
 
     def encode(self, text: str):
         """Lists of (packed ids, what they decode to behind other text), in order."""
@@ -270,7 +324,7 @@ class WordTokenizer:
             for part in self.cut.split(window) if "<|" in window else (window,):
                 if part in self.special:
                     token = self.special[part]
-                    yield [(struct.pack("<I", token), self.decoder.inner([token]))]
+                    yield [(_pack([token]), self.decoder.inner([token]))]
                     continue
                 found = self.stretches(part)
                 if max(map(len, found), default=0) <= SHORT:
@@ -312,13 +366,15 @@ class Decoder:
         self.byte = {c: b for b, c in enumerate(byte_symbols())}
         self.state = codecs.getincrementaldecoder("utf-8")("replace")
         self.began = False
+        #: What a token of a vocabulary without decoder adds once text has begun.
+        self.added = {t: " " + x for t, x in text_of.items()}
 
     def feed(self, token: int) -> str:
         text = self.text_of.get(token)
         if text is None:
             return ""
         if not self.to_bytes:
-            text = " " + text if self.began else text
+            text = self.added[token] if self.began else text
         elif token in self.special:
             text = self.close() + text
         else:
@@ -335,7 +391,9 @@ class Decoder:
     def inner(self, ids) -> str:
         """What ids give behind other text: the machine starts as if some had gone before."""
         self.began = True
-        return "".join(map(self.feed, ids)) + (self.close() if self.to_bytes else "")
+        if not self.to_bytes:
+            return "".join([self.added[i] for i in ids if i in self.added])
+        return "".join(map(self.feed, ids)) + self.close()
 
     def first(self, text: str) -> str:
         """The text of :meth:`inner` where nothing goes before."""
