@@ -20,6 +20,7 @@ a lone surrogate cannot occur in Spark strings; equal rows give equal results; r
 from __future__ import annotations
 
 import codecs
+import gc
 import hashlib
 import json
 import os
@@ -80,7 +81,8 @@ class Merges:
             raise ValueError("a merge joins symbols that only later merges make")
         self.lookahead = max(map(len, self.symbols.values()), default=1)
         self.sizes = {t: len(s) for t, s in self.symbols.items()}
-        self._fits: dict[int, bool] = {}
+        self._beside: dict[int, dict[int, bool]] = {}
+        self.checked = 0
         #: Spellings of the tokens that merging can give: those that merging their own symbols gives back.
         self.spelled = {s: t for t, s in self.symbols.items() if len(s) == 1 or (t in made and self.merge(list(s)) == [t])}
 
@@ -107,26 +109,34 @@ class Merges:
                 pairs[i] = get((ids[i], ids[i + 1]), NONE)
         return ids
 
+    def beside(self, token: int) -> dict[int, bool]:
+        """What is known of the tokens that may stand before a token; anything may stand before it at a word's start (-1)."""
+        return self._beside.setdefault(token, {-1: True})
+
     def fits(self, left: int, right: int) -> bool:
         """Whether the two tokens may stand side by side."""
-        key = left << BITS | right
-        got = self._fits.get(key)
+        known = self.beside(right)
+        got = known.get(left)
         if got is None:
-            if len(self._fits) > 1_000_000:
-                self._fits.clear()
-            got = self._fits[key] = self.merge([*self.symbols[left], *self.symbols[right]]) == [left, right]
+            self.checked += 1
+            if self.checked > 1_000_000:
+                self.checked = 0
+                for k in self._beside.values():
+                    k.clear()
+                    k[-1] = True
+            got = known[left] = self.merge([*self.symbols[left], *self.symbols[right]]) == [left, right]
         return got
 
 
 class State(dict):
-    """A state of the automaton: the symbols' next states, made when first taken, and (size, token) of the tokens that end here, longest first."""
+    """A state of the automaton: the symbols' next states, made when first taken, and (size, token, what may stand before it) of the tokens that end here, longest first."""
 
     __slots__ = ("alphabet", "ends", "text")
 
     def __init__(self, alphabet: Alphabet, text: str):
         self.alphabet, self.text = alphabet, text
         found = ((len(text) - i, alphabet.tokens.get(text[i:])) for i in range(len(text)))
-        self.ends = tuple((n, t) for n, t in found if t is not None)
+        self.ends = tuple((n, t, alphabet.merges.beside(t)) for n, t in found if t is not None)
 
     def __missing__(self, symbol: str) -> State:
         text, a = self.text + symbol, self.alphabet
@@ -179,21 +189,18 @@ class Transducer:
                 found = self.heads[head] = self.state, self.last
             self.state, self.last = found[0], found[1][:]
             symbols = symbols[HEAD:]
-        last, state, fits, known = self.last, self.state, self.m.fits, self.m._fits.get
+        last, state, fits = self.last, self.state, self.m.fits
         room, n, out = 4 * self.m.lookahead, len(self.last), []
         for symbol in symbols:
             state = state[symbol]
-            for size, token in state.ends:
-                if size > n:
-                    continue  # it would begin before the stable boundary
-                before = last[n - size]
-                if before >= 0:
-                    ok = known(before << BITS | token)
-                    if not (fits(before, token) if ok is None else ok):
-                        continue
-                last.append(token)
-                n += 1
-                break
+            for size, token, beside in state.ends:
+                if size <= n:  # else it would begin before the stable boundary
+                    before = last[n - size]
+                    ok = beside.get(before)
+                    if ok or (ok is None and fits(before, token)):
+                        last.append(token)
+                        n += 1
+                        break
             if n > room:
                 out += self._settle(n - self.m.lookahead)
                 last = self.last
@@ -276,12 +283,13 @@ class WordTokenizer:
         yield self.stream.feed(self.final_chars[ord(raw[-1])]) + self.stream.close()
 
     def _word(self, word: str) -> list[int]:
-        """Ids of a word of a short stretch, remembered: many stretches hold the same word beside other marks."""
+        """Ids of a word of a short stretch; marks and particles are remembered."""
         raw = word.encode().decode("latin-1")
         ids = self.stream.feed(raw[:-1].translate(self.inner_chars) + self.final_chars[ord(raw[-1])]) + self.stream.close()
-        if len(self.spoken) >= REMEMBERED:
-            self.spoken.clear()
-        self.spoken[word] = ids
+        if len(word) <= 4:
+            if len(self.spoken) >= REMEMBERED:
+                self.spoken.clear()
+            self.spoken[word] = ids
         return ids
 
     def _learn(self, stretch: str) -> tuple[bytes, str]:
@@ -402,7 +410,9 @@ class Decoder:
 
 @lru_cache(maxsize=2)
 def tokenizer(path: str) -> WordTokenizer:
-    return WordTokenizer(path)
+    made = WordTokenizer(path)
+    gc.freeze()  # the collector need not go through the vocabulary again and again
+    return made
 
 
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
