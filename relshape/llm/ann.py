@@ -2,11 +2,15 @@
 
 Equal vectors form a class: only classes are indexed and searched, with the smallest ``k + 1`` ids of each as members (more
 cannot enter a list of ``k`` that leaves out the query itself), so a vector that fills a third of the table is one entry.
-Every tree halves a bounded sample of classes at the median of a random projection, level by level; every class is routed to one
-leaf of each tree.  A query's queue orders the leaves of all trees by how far the query lies on the wrong side of the planes above
-them; the best leaves are searched.  How many, is measured: on the sample, against brute force, the least number that reaches
-``target`` recall.  Leaves are dealt out in blocks of bounded size, each block scores its queries exactly and keeps ``k + 1``
-classes for each query, and the lists are merged.
+Every tree halves a bounded sample of classes at the median of a random projection, level by level, to leaves of about ``leaf`` classes;
+every class is routed to one leaf of each tree.  A query searches best first: one priority queue holds nodes of all trees, ordered by how far
+the query lies on the wrong side of the planes above them; the nearest node is taken out, a leaf is searched, a branch puts its two
+children back, until as many leaves are searched as the forest asks for.  How many, is measured: on the sample, against brute force, the
+least number that reaches ``target`` recall.
+
+Leaves of one tree are dealt out in groups (subtrees of about ``BLOCK`` classes, larger ones in blocks of that size), to which a query goes once with the list of its leaves.
+A class that a query meets in several trees is scored in the first of them only.  Each block keeps ``k + 1`` classes for each query, with exact
+scores, and the lists are merged.
 
 Edge cases: vectors that are null, empty, zero, or hold null or non-finite components take no part, nor do vectors of another length
 than the most frequent one (the longer of two equally frequent); rows without id take no part; of rows with the same id and vector
@@ -17,6 +21,7 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
+from heapq import heappop, heappush
 
 import numpy as np
 import pyarrow as pa
@@ -26,7 +31,9 @@ from pyspark.sql import functions as F
 from .blocks import column, sorted_groups
 from .common import durable, read
 
-TREES, LEAF, SAMPLE, BLOCK = 8, 2048, 16384, 4096
+TREES, LEAF, SAMPLE, BLOCK = 8, 128, 16384, 8192
+#: Recall on the sample. The sample's neighbours are further away than the whole table's, so the table's recall is higher.
+TARGET = 0.94
 
 
 @dataclass
@@ -49,24 +56,38 @@ class Forest:
             out[:, t] = (t << self.depth) + node
         return out
 
-    def queue(self, q: np.ndarray) -> np.ndarray:
-        """For each query, the priority of every leaf: squared distances on the wrong side of the planes above it, summed up (small first)."""
-        every = []
-        for t in range(self.trees):
-            cost = np.zeros((len(q), 1))
-            for normal, cut in zip(self.normals, self.thresholds, strict=True):
-                side = q @ normal[t].T - cut[t]
-                deeper = np.empty((len(q), 2 * side.shape[1]))
-                deeper[:, 0::2] = cost + np.maximum(side, 0) ** 2
-                deeper[:, 1::2] = cost + np.maximum(-side, 0) ** 2
-                cost = deeper
-            every.append(cost)
-        return np.concatenate(every, axis=1)
+    @property
+    def spread(self) -> int:
+        """Leaves of all trees."""
+        return self.trees << self.depth
+
+    def sides(self, q: np.ndarray) -> np.ndarray:
+        """For each query, how far it lies beyond each plane: by tree, planes numbered as in a heap (1 is the root, 2i and 2i + 1 follow i)."""
+        out = np.zeros((len(q), self.trees, 1 << self.depth))
+        for level, (normal, cut) in enumerate(zip(self.normals, self.thresholds, strict=True)):
+            first = 1 << level
+            out[:, :, first : 2 * first] = np.einsum("id,tnd->itn", q, normal) - cut
+        return out
 
     def search(self, q: np.ndarray, probes: int | None = None) -> np.ndarray:
-        """Leaves in the order in which the shared queue gives them up."""
-        cost = self.queue(q)
-        return np.argsort(cost, axis=1, kind="stable")[:, : min(probes or self.probes, cost.shape[1])]
+        """Leaves of each query in the order in which the shared queue gives them up."""
+        wanted, leaves = min(probes or self.probes, self.spread), 1 << self.depth
+        out = np.empty((len(q), wanted), np.int64)
+        for row, sides in enumerate(self.sides(q)):
+            far = np.square(sides).tolist()
+            beyond = (sides > 0).tolist()
+            queue = [(0.0, t, 1) for t in range(self.trees)]
+            found = 0
+            while found < wanted:
+                cost, t, node = heappop(queue)
+                # Down the near side at no cost; the far sides wait in the queue.
+                while node < leaves:
+                    side = beyond[t][node]
+                    heappush(queue, (cost + far[t][node], t, 2 * node + (not side)))
+                    node = 2 * node + side
+                out[row, found] = t * leaves + node - leaves
+                found += 1
+        return out
 
 
 def grow(sample: np.ndarray, trees: int, depth: int, seed: int = 7) -> Forest:
@@ -93,7 +114,7 @@ def calibrate(forest: Forest, sample: np.ndarray, k: int, target: float, queries
     """Set the number of probes: the least that reaches the target recall on the sample, against brute force."""
     q = sample[:: max(1, len(sample) // queries)][:queries]
     true = np.argsort(-(q @ sample.T), axis=1)[:, : k + 1]
-    order = forest.search(q, forest.trees << forest.depth)
+    order = forest.search(q, forest.spread)
     leaf = forest.leaves(sample)
     place = np.empty_like(order)
     np.put_along_axis(place, order, np.arange(order.shape[1])[None, :], axis=1)
@@ -122,8 +143,17 @@ def _matrix(a: pa.Array) -> np.ndarray:
     return flat.reshape(len(a), -1)
 
 
-def _route(forest: Forest, schema: pa.Schema, sizes: dict[int, int], query: bool):
-    """Rows (leaf, block, role, cls, v): a class goes to one block of each of its leaves, a query to all blocks of its best leaves."""
+ROUTED = "grp long, block long, role int, cls long, v binary, leaves binary"
+_ROUTED = pa.schema([("grp", pa.int64()), ("block", pa.int64()), ("role", pa.int32()), ("cls", pa.int64()), ("v", pa.binary()), ("leaves", pa.binary())])
+
+
+def _bytes(rows: np.ndarray) -> list[bytes]:
+    return [r.tobytes() for r in rows]
+
+
+def _route(forest: Forest, sizes: dict[int, int], height: int, kind: str, query: bool):
+    """Rows for the groups: a class goes to one block of its group in each tree, with its leaves in all trees; a query goes to all blocks of
+    each group in which it searches a leaf, with a bit for each leaf of the forest."""
 
     def run(batches):
         for batch in batches:
@@ -132,17 +162,25 @@ def _route(forest: Forest, schema: pa.Schema, sizes: dict[int, int], query: bool
                 x = _matrix(part.column(1))
                 cls = part.column(0).to_numpy(zero_copy_only=False)
                 found = forest.search(x) if query else forest.leaves(x)
-                row = np.repeat(np.arange(len(x)), found.shape[1])
-                leaf = found.ravel()
-                blocks = np.array([-(-sizes.get(int(i), 0) // BLOCK) for i in leaf], np.int64)
                 if query:
-                    row, leaf = np.repeat(row, blocks), np.repeat(leaf, blocks)
+                    visited = np.zeros((len(x), forest.spread), bool)
+                    visited[np.arange(len(x))[:, None], found] = True
+                    row, group = np.nonzero(visited.reshape(len(x), -1, 1 << height).any(2))
+                    extra = _bytes(np.packbits(visited, axis=1))
+                else:
+                    row, group = np.repeat(np.arange(len(x)), found.shape[1]), (found >> height).ravel()
+                    extra = _bytes(found.astype("<i4"))
+                blocks = np.array([-(-sizes.get(int(g), 0) // BLOCK) for g in group], np.int64)
+                if query:
+                    row, group = np.repeat(row, blocks), np.repeat(group, blocks)
                     ends = np.cumsum(blocks)
                     block = np.arange(len(row)) - np.repeat(ends - blocks, blocks)
                 else:
                     block = (cls[row].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(33)).astype(np.int64) % np.maximum(blocks, 1)
+                vectors = pa.array(_bytes(x.astype(kind)), pa.binary())
+                at_row = pa.array(row)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(leaf), pa.array(block), pa.array(np.full(len(row), int(query), np.int32)), pa.array(cls[row]), part.column(1).take(pa.array(row))], schema=schema
+                    [pa.array(group), pa.array(block), pa.array(np.full(len(row), int(query), np.int32)), pa.array(cls[row]), vectors.take(at_row), pa.array(extra, pa.binary()).take(at_row)], schema=_ROUTED
                 )
 
     return run
@@ -164,7 +202,12 @@ def _best(who: np.ndarray, ids: np.ndarray, score: np.ndarray, k: int) -> tuple[
 GATHERED = 400_000
 
 
-def _score(k: int, schema: pa.Schema):
+def _unpacked(pieces, kind: str) -> np.ndarray:
+    cells = column(pieces, "v").to_pylist()
+    return np.frombuffer(b"".join(cells), kind).reshape(len(cells), -1).astype(np.float64)
+
+
+def _score(k: int, forest_trees: int, depth: int, height: int, kind: str, schema: pa.Schema):
     """Exact scores of a block's queries against its classes; a task merges the lists of all its blocks, so it returns k + 1 pairs of a query at most
     (unless more than GATHERED / 2 remain after merging: then it hands on what it has)."""
 
@@ -175,24 +218,29 @@ def _score(k: int, schema: pa.Schema):
         def merged():
             return _best(*(np.concatenate([h[i] for h in held]) for i in range(3)), k)
 
-        for (_, _), pieces in sorted_groups(batches, ["leaf", "block"]):
+        for (group, _), pieces in sorted_groups(batches, ["grp", "block"]):
+            tree = group >> (depth - height)
             role = column(pieces, "role").to_numpy(zero_copy_only=False)
             cls = column(pieces, "cls").to_numpy(zero_copy_only=False)
-            x = _matrix(column(pieces, "v"))
-            own, ids = x[role == 0], cls[role == 0]
-            asking, who = x[role == 1], cls[role == 1]
-            if not len(own):
+            if role[0] or not role[-1]:  # classes come first; without a query or a class there is nothing to score
                 continue
-            for at in range(0, len(asking), 1024):
-                q = asking[at : at + 1024]
-                if len(own) > k + 1:
-                    best = np.argpartition(-(q @ own.T), k, axis=1)[:, : k + 1]
-                else:
-                    best = np.broadcast_to(np.arange(len(own)), (len(q), len(own)))
-                row = np.repeat(np.arange(len(q)), best.shape[1])
-                flat = best.ravel()
+            x, extra = _unpacked(pieces, kind), column(pieces, "leaves").to_pylist()
+            n = int(np.searchsorted(role, 1))
+            own, ids = x[:n], cls[:n]
+            leaves = np.frombuffer(b"".join(extra[:n]), "<i4").reshape(n, forest_trees)
+            for at in range(n, len(x), 256):
+                q, who = x[at : at + 256], cls[at : at + 256]
+                visited = np.unpackbits(np.frombuffer(b"".join(extra[at : at + 256]), np.uint8).reshape(len(q), -1), axis=1, count=forest_trees << depth).view(bool)
+                meets = visited[:, leaves[:, tree]]
+                for t in range(tree):
+                    meets &= ~visited[:, leaves[:, t]]
+                score = np.where(meets, q @ own.T, -np.inf)
+                best = np.argpartition(-score, k, axis=1)[:, : k + 1] if n > k + 1 else np.broadcast_to(np.arange(n), (len(q), n))
+                row, col = np.repeat(np.arange(len(q)), best.shape[1]), best.ravel()
+                met = meets[row, col]
+                row, col = row[met], col[met]
                 # One way of summing for all blocks: a pair's score is the same wherever it is found.
-                held.append((who[at + row], ids[flat], np.einsum("ij,ij->i", q[row], own[flat])))
+                held.append((who[row], ids[col], np.einsum("ij,ij->i", q[row], own[col])))
                 size += len(row)
                 if size > GATHERED:
                     held = [merged()]
@@ -206,7 +254,7 @@ def _score(k: int, schema: pa.Schema):
     return run
 
 
-def nearest(rows: DataFrame, queries: DataFrame, k: int = 20, id_column: str = "vec_id", vector_column: str = "embedding", trees: int = TREES, leaf: int = LEAF, sample: int = SAMPLE, target: float = 0.95) -> DataFrame:
+def nearest(rows: DataFrame, queries: DataFrame, k: int = 20, id_column: str = "vec_id", vector_column: str = "embedding", trees: int = TREES, leaf: int = LEAF, sample: int = SAMPLE, target: float = TARGET) -> DataFrame:
     """query_id, rank, vec_id, score: the ``k`` nearest rows found for each row of ``queries`` (a subset of ``rows``, by id)."""
     spark = rows.sparkSession
     out = "query_id long, rank int, vec_id long, score double"
@@ -231,18 +279,21 @@ def nearest(rows: DataFrame, queries: DataFrame, k: int = 20, id_column: str = "
     of = durable(of, "ann-queries")
     searching = classes.join(of.select(F.col("query_cls").alias("cls")).distinct(), "cls", "left_semi").select("cls", "v")
 
-    def leaf_sizes(batches):
+    # Groups of leaves: subtrees of about BLOCK classes.
+    height = min(depth, max(0, round(math.log2(max(BLOCK * (1 << depth) / total, 1)))))
+
+    def group_sizes(batches):
         for batch in batches:
-            seen, n = np.unique(forest.leaves(_matrix(batch.column(0))), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(seen), pa.array(n)], names=["leaf", "n"])
-
-    counted = classes.select("v").mapInArrow(leaf_sizes, "leaf long, n long").groupBy("leaf").agg(F.sum("n").alias("n")).collect()
-    sizes = {r["leaf"]: r["n"] for r in counted}  # at most trees x 2 ** depth rows
-    routed = "leaf long, block long, role int, cls long, v array<double>"
-    arrow = pa.schema([("leaf", pa.int64()), ("block", pa.int64()), ("role", pa.int32()), ("cls", pa.int64()), ("v", pa.list_(pa.float64()))])
-    both = classes.select("cls", "v").mapInArrow(_route(forest, arrow, sizes, False), routed).unionByName(searching.mapInArrow(_route(forest, arrow, sizes, True), routed))
-    dealt = both.repartition("leaf", "block").sortWithinPartitions("leaf", "block", "role")
-    scored = dealt.mapInArrow(_score(k, pa.schema([("query_cls", pa.int64()), ("cls", pa.int64()), ("score", pa.float64())])), "query_cls long, cls long, score double")
+            seen, n = np.unique(forest.leaves(_matrix(batch.column(0))) >> height, return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(seen), pa.array(n)], names=["grp", "n"])
+
+    counted = classes.select("v").mapInArrow(group_sizes, "grp long, n long").groupBy("grp").agg(F.sum("n").alias("n")).collect()
+    sizes = {r["grp"]: r["n"] for r in counted}  # at most trees x 2 ** depth rows
+    # Components that came as floats travel as floats: no digit is lost.
+    kind = "<f4" if "array<float>" in dict(rows.dtypes)[vector_column] else "<f8"
+    both = classes.select("cls", "v").mapInArrow(_route(forest, sizes, height, kind, False), ROUTED).unionByName(searching.mapInArrow(_route(forest, sizes, height, kind, True), ROUTED))
+    dealt = both.repartition("grp", "block").sortWithinPartitions("grp", "block", "role")
+    scored = dealt.mapInArrow(_score(k, trees, depth, height, kind, pa.schema([("query_cls", pa.int64()), ("cls", pa.int64()), ("score", pa.float64())])), "query_cls long, cls long, score double")
     best = scored.groupBy("query_cls", "cls").agg(F.max("score").alias("score"))
     top = best.withColumn("place", F.row_number().over(Window.partitionBy("query_cls").orderBy(F.desc("score"), "cls"))).where(F.col("place") <= k + 1)
     members = top.join(classes.select("cls", "members"), "cls").select("query_cls", "score", F.explode("members").alias("vec_id"))

@@ -216,6 +216,68 @@ def test_nearest_awkward_rows(spark):
     assert nearest(df.limit(0), df.limit(0).select("vec_id")).count() == 0
 
 
+def test_queue_gives_leaves_best_first():
+    """The queue's order is that of the leaves' costs; each class has one leaf in each tree."""
+    from relshape.llm.ann import calibrate, grow
+
+    rng = np.random.default_rng(3)
+    x = rng.standard_normal((900, 12))
+    forest = grow(x, 3, 5)
+    leaf = forest.leaves(x)
+    assert leaf.shape == (900, 3) and all((leaf[:, t] >> 5 == t).all() for t in range(3)) and np.bincount(leaf.ravel()).min() > 15
+    q = x[:7]
+    order = forest.search(q, forest.spread)
+    for i in range(7):
+        cost = np.zeros(forest.spread)
+        for t in range(3):
+            for n in range(32):
+                for level in range(5):
+                    above, right = n >> (5 - level), n >> (4 - level) & 1
+                    side = float(q[i] @ forest.normals[level][t][above] - forest.thresholds[level][t][above])
+                    cost[t * 32 + n] += side**2 if (side > 0) != bool(right) else 0.0
+        assert sorted(order[i]) == list(range(96)) and np.all(np.diff(cost[order[i]]) > -1e-9)
+        assert set(order[i][:3]) == set(leaf[i])
+    calibrate(forest, x, 10, 0.9)
+    assert 3 <= forest.probes < 96 and np.array_equal(forest.search(q), order[:, : forest.probes])
+
+
+def recall_of(spark, rows, v, ids, queries, **options):
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = {}
+    for r in nearest(df, df.where(df.vec_id.isin(queries)).select("vec_id"), 20, **options).collect():
+        got.setdefault(r.query_id, {})[r.vec_id] = r.score
+    hits = 0
+    for q in queries:
+        at = list(ids).index(q)
+        s = v @ v[at]
+        best = [i for i in np.lexsort((ids, -s)) if i != at][:20]
+        hits += len(set(ids[best]) & got[q].keys())
+        assert len(got[q]) == 20 and all(abs(got[q][i] - s[list(ids).index(i)]) < 1e-6 for i in got[q])
+    return hits / (20 * len(queries))
+
+
+@pytest.mark.parametrize("clustered", [False, True])
+def test_recall_in_deep_forests(spark, monkeypatch, clustered):
+    """Several groups and blocks of a deep forest; vectors in clusters need a small share of it."""
+    from relshape.llm import ann
+
+    monkeypatch.setattr(ann, "BLOCK", 500)
+    rng = np.random.default_rng(4)
+    v = rng.standard_normal((4000, 24))
+    if clustered:
+        v = rng.standard_normal((60, 24))[rng.integers(0, 60, 4000)] * 3 + 0.3 * v
+    v = v.astype(np.float32).astype(float)
+    ids = np.arange(4000) * 3
+    seen = []
+    real = ann.calibrate
+    monkeypatch.setattr(ann, "calibrate", lambda forest, *a, **k: (real(forest, *a, **k), seen.append((forest.depth, forest.probes / forest.spread))))
+    got = recall_of(spark, [(int(i), x.tolist()) for i, x in zip(ids, v)], v, ids, [int(i) for i in ids[::80]], leaf=64, sample=2000)
+    (depth, share), = seen
+    assert got >= 0.9 and depth >= 5
+    if clustered:
+        assert share < 0.15
+
+
 def test_recall(spark):
     folder = "/root/testdata/sf0.1"
     e = spark.read.parquet(f"{folder}/embeddings.parquet").select("vec_id", "embedding").collect()
