@@ -7,7 +7,7 @@ from collections import Counter
 
 from pyspark.sql import functions as F
 
-from relshape.llm.decontam import find_phrases, benchmark_windows, keyed, op8_decontamination, words
+from relshape.llm.decontam import Index, benchmark_windows, decontaminate, keyed, op8_decontamination, words
 from relshape.llm.pii import find_spans, op3_pii, redact
 from relshape.llm.shard import assign_shards, op5_sharding
 
@@ -189,7 +189,7 @@ def test_decontamination_equals_python(spark, sf):
     rows = op8_decontamination(spark, sf).collect()
     assert len(rows) == len(docs) and any(r.contaminated for r in rows)
     for r in rows:
-        assert (r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) == contamination(docs[r.doc_id], windows)
+        assert (r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) == contamination(docs[r.doc_id], windows) and r.n_near >= r.n_items
 
 
 def test_decontamination_awkward_rows(spark, tmp_path):
@@ -208,4 +208,32 @@ def test_decontamination_awkward_rows(spark, tmp_path):
 def test_proximity(spark):
     docs = keyed(spark.createDataFrame([(1, "rare x y z seldom"), (2, "rare seldom"), (3, "rare " + "x " * 9 + "seldom")], "doc_id long, text string")).select("_key", words().alias("_w"))
     windows = benchmark_windows(spark.createDataFrame([(1, "rare x seldom")], "item_id long, text string"))
-    assert {r._key.id for r in find_phrases(docs, windows, distance=2).collect()} == {1, 2}
+    assert {r._key.id for r in Index(docs, windows, distance=2).near().collect()} == {1, 2}
+
+
+def test_proximity_equals_python(spark):
+    """Both terms in their lists, shifted by their offsets, at most the distance apart."""
+    import random
+
+    rng = random.Random(6)
+    text = lambda n: " ".join(rng.choice("abcdefghij") * rng.randint(1, 2) for _ in range(n))
+    bench = [(i, text(rng.randint(1, 14))) for i in range(12)]
+    docs = [(i, text(rng.randint(0, 60))) for i in range(40)]
+    df = Counter(w for _, t in docs for w in tokens(t))
+    want = {}
+    for key, items in windows_of(bench).items():
+        if not all(df[w] for w in key):
+            continue
+        two = sorted((df[w], o, w) for o, w in enumerate(key))[:2]
+        for i, t in docs:
+            at = {w: [p for p, x in enumerate(tokens(t)) if x == w] for _, _, w in two}
+            starts = [[p - o for p in at[w]] for _, o, w in two]
+            if starts[0] and (len(two) == 1 or any(abs(x - y) <= 3 for x in starts[0] for y in starts[1])):
+                want.setdefault(i, set()).update(items)
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    for most in (200_000, 3):  # broadcast at once, and in blocks
+        found = decontaminate(frame, spark.createDataFrame(bench, "item_id long, text string"), distance=3, broadcast_terms=most).collect()
+        assert {r._key.id: r.n_near for r in found if r.n_near} == {i: len(x) for i, x in want.items()}
+        windows = windows_of(bench)
+        exact = {i: contamination(t, windows)[1:3] for i, t in docs}
+        assert {r._key.id: (r.n_hit, r.n_items) for r in found if r.n_hit} == {i: x for i, x in exact.items() if x[0]}
