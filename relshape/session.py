@@ -25,16 +25,27 @@ def local_session(cpus: int = 8, partitions: int = 8, memory: str = "8g", name:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir as the session has it; a temporary folder only where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir as the session has it.
+
+    Where it is unset, a temporary folder serves a local session; on a cluster that would be another folder on each machine, so it is an error."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    return found.rstrip("/") if found else os.path.join(tempfile.gettempdir(), "relshape-shared")
+    if found:
+        return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
+    return os.path.join(tempfile.gettempdir(), "relshape-shared")
 
 
 def settle(df: DataFrame, name: str) -> DataFrame:
-    """``df`` as a written table: later jobs read it instead of computing it again, also after executors are lost."""
-    path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    """``df`` as a written table in the shared folder: later jobs read it instead of computing it again, also after executors are lost.
+
+    The table is deleted when the session's process ends."""
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    there = spark._jvm.org.apache.hadoop.fs.Path(path)
+    there.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).deleteOnExit(there)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def spread(df: DataFrame, name: str) -> DataFrame:
