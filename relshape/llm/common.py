@@ -2,13 +2,11 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import settle as durable  # noqa: F401  written tables in the shared folder
+
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     """A table of the corpus; the folder may be in any store that Spark reads."""
@@ -32,24 +30,6 @@ def fold(id_column: str, parts: int) -> Column:
     ).cast("int")
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that all executors share; a temporary one only where none is configured (tests)."""
-    set_here = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get(
-        "spark.checkpoint.dir"
-    )
-    if set_here:
-        return set_here.rstrip("/")
-    return os.path.join(tempfile.gettempdir(), "relshape-shared")
-
-
-def durable(df: DataFrame, name: str) -> DataFrame:
-    """``df`` written as Parquet in the shared folder and read again: cuts the lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def small_batches(spark: SparkSession) -> None:
     """Arrow batches of ``PIECE`` rows at most between Spark and Python, where the session's are larger: whole texts can be long.
 

@@ -5,8 +5,9 @@ kept.  Ties follow the tokenizer: of equal scores the match that starts first (t
 without a one-character piece may also pass as unknown, at the lowest score less ten.  With byte fallback an
 unknown character counts its bytes, else a run of unknown characters counts one.
 
-No piece holds a word mark beyond its first place, so words (and characters that no longer piece holds, such
-as the line feed) are counted apart and remembered.
+Two kinds of tokenizer are served.  With ``split_words`` (the usual pre-tokenizer) a text is cut before each word mark first: pieces with
+an inner mark, which vocabularies may hold, never match, and words are counted apart and remembered.  Without it the whole text is one
+stretch and such pieces match; it is cut only at line feeds, and only where no longer piece holds one.
 
 The vocabulary is a list of (piece, score).  The public files hold no unigram model, and none may be trained: the
 default vocabulary takes the pieces of a public file with scores by Zipf's law of their order.
@@ -42,12 +43,14 @@ def zipf_vocabulary(path: str) -> list[tuple[str, float]]:
 class Counter:
     """Piece counts and best scores under one vocabulary."""
 
-    def __init__(self, vocabulary: list[tuple[str, float]], byte_fallback: bool = True):
+    def __init__(self, vocabulary: list[tuple[str, float]], byte_fallback: bool = True, split_words: bool = True):
         import ahocorasick
 
+        self.split_words = split_words
+
         self.matches = ahocorasick.Automaton()
         for piece, score in vocabulary:
-            if piece:
+            if piece and not (split_words and MARK in piece[1:]):
                 self.matches.add_word(piece, (len(piece), score))
         self.matches.make_automaton()
         self.single = {p for p, _ in vocabulary if len(p) == 1}
@@ -58,7 +61,7 @@ class Counter:
         self.known: dict[str, tuple[int, float]] = {}
 
     def best(self, word: str) -> tuple[int, float]:
-        """(pieces, score) of a stretch without inner word marks."""
+        """(pieces, score) of a stretch."""
         n = len(word)
         score: list[float | None] = [None] * (n + 1)
         count, open_run = [0] * (n + 1), [False] * (n + 1)
@@ -86,6 +89,8 @@ class Counter:
         if not text:
             return 0, 0.0
         text = text.replace(" ", MARK)
+        if not self.split_words:
+            return self._learn(text if text.startswith(MARK) else MARK + text)
         words = (text if text.startswith(MARK) else MARK + text).split(MARK)[1:]
         pieces, total, known = 0, 0.0, self.known.get
         for w in words:
@@ -109,17 +114,17 @@ class Counter:
 
 
 @lru_cache(maxsize=2)
-def default_counter(name: str) -> Counter:
+def default_counter(name: str, byte_fallback: bool = True, split_words: bool = True) -> Counter:
     from relshape import _tokenizer_assets
 
-    return Counter(zipf_vocabulary(_tokenizer_assets.path(name)))
+    return Counter(zipf_vocabulary(_tokenizer_assets.path(name)), byte_fallback, split_words)
 
 
-def count_tokens(docs: DataFrame, model: str = MODEL, vocabulary: list[tuple[str, float]] | None = None) -> DataFrame:
+def count_tokens(docs: DataFrame, model: str = MODEL, vocabulary: list[tuple[str, float]] | None = None, byte_fallback: bool = True, split_words: bool = True) -> DataFrame:
     """doc_id, n_tokens and the best path's score of each text."""
 
     def make():
-        counter = Counter(vocabulary) if vocabulary is not None else default_counter(model)
+        counter = Counter(vocabulary, byte_fallback, split_words) if vocabulary is not None else default_counter(model, byte_fallback, split_words)
 
         def work(ids, texts):
             got = [counter(t) for t in texts]

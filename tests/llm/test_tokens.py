@@ -107,9 +107,9 @@ def test_query_bpe_nulls_and_repeats(spark, tmp_path):
     assert none.count() == 0
 
 
-def library(vocabulary, byte_fallback):
+def library(vocabulary, byte_fallback, split=True):
     t = Tokenizer(models.Unigram(vocabulary, 0, byte_fallback))
-    t.pre_tokenizer = pre_tokenizers.Metaspace(prepend_scheme="always")
+    t.pre_tokenizer = pre_tokenizers.Metaspace(prepend_scheme="always", split=split)
     return t
 
 
@@ -133,10 +133,12 @@ def test_unigram_ties():
     """Scores that tie often: the choice between equal paths changes the count."""
     rng = random.Random(9)
     for fallback in (False, True):
-        for _ in range(200):
-            pieces = {"".join(rng.choice("abc" + tokencount.MARK * (k == 0)) for k in range(rng.randint(1, 4))) for _ in range(12)} - {""}
-            vocabulary = [("<unk>", -5.0)] + [(p, float(-rng.randint(1, 3))) for p in sorted(pieces)]
-            own, lib = tokencount.Counter(vocabulary, fallback), library(vocabulary, fallback)
-            for _ in range(20):
-                text = "".join(rng.choice("abcd ") for _ in range(rng.randint(1, 14)))
-                assert own(text)[0] == len(lib.encode(text, add_special_tokens=False).ids), (vocabulary, text)
+        for split in (False, True):
+            for _ in range(100):
+                # Marks inside of pieces match where words are not cut first.
+                pieces = {"".join(rng.choice("abc" + tokencount.MARK * (k == 0 or rng.random() < 0.3)) for k in range(rng.randint(1, 4))) for _ in range(12)} - {""}
+                vocabulary = [("<unk>", -5.0)] + [(p, float(-rng.randint(1, 3))) for p in sorted(pieces)]
+                own, lib = tokencount.Counter(vocabulary, fallback, split), library(vocabulary, fallback, split)
+                for _ in range(20):
+                    text = "".join(rng.choice("abcd ") for _ in range(rng.randint(1, 14)))
+                    assert own(text)[0] == len(lib.encode(text, add_special_tokens=False).ids), (vocabulary, text)
