@@ -65,7 +65,7 @@ def prefix_depth(trees: int = TREES, deep: int = DEEP, threshold: float = THRESH
 class _Hashes(dict):
     def __missing__(self, word):
         h = xxhash.xxh3_64_intdigest(word)
-        if len(self) < 150_000:
+        if len(self) < 60_000:
             self[word] = h
         return h
 
@@ -247,7 +247,8 @@ def _verify(shingle: int, trees: int, deep: int, depth: int, threshold: float):
 
     def run(batches):
         shingler, total = Shingler(shingle), np.zeros(BINS, np.int64)
-        for (_, tree, one, two), pieces in sorted_groups(batches, ["bucket", "tree", "one", "two"]):
+        for (bucket, one, two), pieces in sorted_groups(batches, ["bucket", "one", "two"]):
+            tree = bucket >> _shift(trees)
             node = column(pieces, "node").to_pylist()
             block = column(pieces, "block").to_numpy(zero_copy_only=False)
             weight = column(pieces, "copies").to_numpy(zero_copy_only=False)
@@ -331,20 +332,27 @@ def _key(node: Column) -> Column:
     return F.conv(F.hex(F.substring(node, 1, 8)), 16, -10).cast("long").bitwiseXOR(F.lit(SIGN))
 
 
+def _shift(trees: int) -> int:
+    """Bits of a bucket's number below the tree's: numbers of an earlier tree are smaller, and no number is negative."""
+    return 63 - max(trees - 1, 1).bit_length()
+
+
 def _members(rows: DataFrame, depth: int, trees: int, deep: int, *kept: str) -> DataFrame:
-    """A row for each tree: the bucket is the hash of the label's prefix."""
-    tree = F.explode(F.sequence(F.lit(0), F.lit(trees - 1)))
+    """A row for each tree: the bucket is the tree's number and the hash of the label's prefix.  (Prefixes whose hashes meet cost work only: labels decide.)"""
+    shift = _shift(trees)
     cut = F.substring("labels", F.col("tree") * (2 * deep) + 1, F.lit(2 * depth))
-    return rows.select("node", *kept, "labels", tree.alias("tree")).select("node", *kept, "tree", F.xxhash64("tree", cut).alias("bucket"))
+    bucket = F.shiftleft(F.col("tree").cast("long"), shift) + F.shiftrightunsigned(F.xxhash64(cut), 64 - shift)
+    return rows.select("node", *kept, "labels", F.explode(F.sequence(F.lit(0), F.lit(trees - 1))).alias("tree")).select("node", *kept, bucket.alias("bucket"))
 
 
 def _cliques(live: DataFrame, member: DataFrame, shingle: int, threshold: float) -> DataFrame:
     """node, pivot: members of large buckets that lie so near a pivot that all with the same pivot are linked."""
-    hot = member.groupBy("tree", "bucket").agg(F.count("*").alias("docs"), F.min("node").alias("pivot")).where(F.col("docs") > HOT)
-    pairs = member.join(hot.select("tree", "bucket", "pivot"), ["tree", "bucket"]).select("node", "pivot").distinct()
-    pairs = durable(pairs, "minhash-pivots")
-    if not pairs.take(1):
-        return pairs.where("false")
+    hot = durable(member.groupBy("bucket").count().where(F.col("count") > HOT).select("bucket"), "minhash-hot")
+    if not hot.take(1):
+        return live.select("node", F.col("node").alias("pivot")).where("false")
+    inside = member.join(hot, "bucket")
+    pivots = inside.groupBy("bucket").agg(F.min("node").alias("pivot"))
+    pairs = durable(inside.join(pivots, "bucket").select("node", "pivot").distinct(), "minhash-pivots")
     sizes = pairs.groupBy("pivot").agg(F.ceil(F.count("*") / HOT).cast("int").alias("parts"))
     few = sizes.count() <= FEW
     dealt = pairs.join(F.broadcast(sizes) if few else sizes, "pivot").select("node", "pivot", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int").alias("part"), F.lit(1).alias("role"))
@@ -356,48 +364,53 @@ def _cliques(live: DataFrame, member: DataFrame, shingle: int, threshold: float)
     return durable(near.groupBy("node").agg(F.min("pivot").alias("pivot")), "minhash-cliques")
 
 
-def _step(live: DataFrame, done: DataFrame | None, depth: int, trees: int, deep: int, shingle: int, threshold: float) -> tuple[DataFrame, DataFrame]:
+def _step(live: DataFrame, cliques: bool, done: DataFrame | None, depth: int, trees: int, deep: int, shingle: int, threshold: float) -> tuple[DataFrame, DataFrame]:
     """Links that are new at a depth, and the buckets compared so far."""
-    member = _members(live, depth, trees, deep, "n", "copies", "clique")
-    by_clique = member.groupBy("tree", "bucket", "clique").agg(
+    member = _members(live, depth, trees, deep, "n", "copies", *(["clique"] if cliques else []))
+    sums = [
         F.count("*").alias("docs"),
         F.sum("n").alias("shingles"),
         F.sum(F.shiftright(F.xxhash64("node"), 24)).alias("m1"),
         F.sum(F.shiftright(F.xxhash64("node", F.lit(1)), 24)).alias("m2"),
-    )
-    inside = F.col("clique").isNotNull()
-    size = by_clique.groupBy("tree", "bucket").agg(
-        *[F.sum(c).alias(c) for c in ("docs", "shingles", "m1", "m2")],
-        F.max(F.when(inside, F.struct("docs", "shingles", "clique"))).alias("main"),
-    )
-    # Members of the main clique of a bucket are compared with the others only.
-    main = lambda c: F.coalesce(F.col(f"main.{c}"), F.lit(0))
-    size = size.where((F.col("docs") > 1) & (F.col("docs") > main("docs")))
+    ]
     mark = ["docs", "shingles", "m1", "m2"]
+    if cliques:
+        # Members of the main clique of a bucket are compared with the others only.
+        main = F.max(F.when(F.col("clique").isNotNull(), F.struct("docs", "shingles", "clique")))
+        size = member.groupBy("bucket", "clique").agg(*sums).groupBy("bucket").agg(*[F.sum(c).alias(c) for c in mark], main.alias("_m"))
+        zero = F.lit(0).cast("long")
+        size = size.select("bucket", *mark, F.coalesce("_m.docs", zero).alias("ours"), F.coalesce("_m.shingles", zero).alias("weight"), F.col("_m.clique").alias("main"))
+        size = size.where((F.col("docs") > 1) & (F.col("docs") > F.col("ours")))
+    else:
+        size = member.groupBy("bucket").agg(*sums).where("docs > 1")
     if done is not None:
         size = size.join(done, mark, "left_anti")
-    first = size.groupBy(*mark).agg(F.min(F.struct("tree", "bucket", "main")).alias("b")).select(*mark, "b.tree", "b.bucket", "b.main")
-    first = durable(first, "minhash-buckets")
+    # Of equal buckets the first tree's, which is the smallest number.
+    size = durable(size, "minhash-buckets")
+    first = size.groupBy(*mark).agg(F.min("bucket").alias("bucket"))
+    if cliques:
+        first = first.join(size.drop(*mark), "bucket")
+    else:
+        first = first.withColumns({"ours": F.lit(0), "weight": F.lit(0), "main": F.lit(None).cast("binary")})
+        member = member.withColumn("clique", F.lit(None).cast("binary"))
 
     def blocks(docs: Column, shingles: Column) -> Column:
         return F.least(F.greatest(F.ceil(docs / BLOCK_DOCS), F.ceil(shingles / BLOCK_SHINGLES)), docs).cast("int")
 
     buckets = first.select(
-        "tree", "bucket", F.col("main.clique").alias("main"),
-        blocks(main("docs"), main("shingles")).alias("ours"),
-        blocks(F.col("docs") - main("docs"), F.col("shingles") - main("shingles")).alias("others"),
-    )
-    placed = member.select("node", "copies", "clique", "tree", "bucket").join(buckets, ["tree", "bucket"])
+        "bucket", "main", blocks(F.col("ours"), F.col("weight")).alias("ours"), blocks(F.col("docs") - F.col("ours"), F.col("shingles") - F.col("weight")).alias("others")
+    )
+    placed = member.select("node", "copies", "clique", "bucket").join(buckets, "bucket")
     inside = F.coalesce(F.col("clique") == F.col("main"), F.lit(False))
     h = F.xxhash64("node", "bucket")
     placed = placed.withColumn("block", F.when(inside, F.pmod(h, F.col("ours"))).otherwise(F.col("ours") + F.pmod(h, F.col("others"))).cast("int"))
     every = F.sequence(F.when(inside, F.col("ours")).otherwise(F.lit(0)), F.col("ours") + F.col("others") - 1)
-    meets = placed.select("node", "copies", "clique", "tree", "bucket", "block", F.explode(every).alias("_o"))
-    meets = meets.select("node", "copies", "clique", "tree", "bucket", "block", F.least("block", "_o").alias("one"), F.greatest("block", "_o").alias("two"))
+    meets = placed.select("node", "copies", "clique", "bucket", "block", F.explode(every).alias("_o"))
+    meets = meets.select("node", "copies", "clique", "bucket", "block", F.least("block", "_o").alias("one"), F.greatest("block", "_o").alias("two"))
     # Texts are joined by one plan at every size: members grow with the corpus and are never broadcast.
-    dealt = meets.hint("merge").join(live.select("node", "labels", "text"), "node").repartition("bucket", "one", "two").sortWithinPartitions("bucket", "tree", "one", "two", "node")
+    dealt = meets.hint("merge").join(live.select("node", "labels", "text"), "node").repartition("bucket", "one", "two").sortWithinPartitions("bucket", "one", "two", "node")
     found = durable(dealt.mapInArrow(_verify(shingle, trees, deep, depth, threshold), LINKS), "minhash-links")
-    marks = first.select(*mark)
+    marks = size.select(*mark)
     return found, marks if done is None else done.unionByName(marks)
 
 
@@ -414,22 +427,25 @@ def jaccard_classes(docs: DataFrame, threshold: float = THRESHOLD, shingle: int
 
     floor = min(prefix_depth(trees, deep, threshold, target), deep)
     member = _members(classes, floor, trees, deep)
-    shared = member.groupBy("tree", "bucket").agg(F.count("*").alias("docs")).where("docs > 1").select("tree", "bucket")
-    alive = member.join(shared, ["tree", "bucket"], "left_semi").select("node").distinct()
+    shared = member.groupBy("bucket").agg(F.count("*").alias("docs")).where("docs > 1").select("bucket")
+    alive = member.join(shared, "bucket", "left_semi").select("node").distinct()
     needed = classes.join(alive, "node").select("node", "rep", "h", "n", "copies", "labels")
-    # One of repeated rows: their texts are equal, and tasks keep one each before the shuffle.
-    texts = keyed.groupBy(F.col("doc_id").alias("rep"), "h").agg(F.first("text").alias("text"))
+    texts = keyed.withColumnRenamed("doc_id", "rep")
+    if sig.groupBy("doc_id", "h").count().where("count > 1").take(1):
+        # One of repeated rows: their texts are equal, and tasks keep one each before the shuffle.
+        texts = texts.groupBy("rep", "h").agg(F.first("text").alias("text"))
     live = durable(needed.hint("merge").join(texts, ["rep", "h"]).select("node", "n", "copies", "labels", "text"), "minhash-live")
 
     cliques = _cliques(live, _members(live, floor, trees, deep), shingle, threshold)
-    if cliques.take(1):
+    has_cliques = bool(cliques.take(1))
+    if has_cliques:
         live = durable(live.hint("merge").join(cliques.withColumnRenamed("pivot", "clique"), "node", "left"), "minhash-live")
     else:
         live = live.withColumn("clique", F.lit(None).cast("binary"))
     totals = live.where("clique is not null").groupBy("clique").agg(F.sum("copies").alias("total"))
     walk, done, found = Walk(threshold, trees, target, floor), None, None
     for depth in range(deep, floor - 1, -1):
-        links, done = _step(live, done, depth, trees, deep, shingle, threshold)
+        links, done = _step(live, has_cliques, done, depth, trees, deep, shingle, threshold)
         found = links if found is None else found.unionByName(links)
         new = np.zeros(BINS, np.int64)
         for r in links.select(F.posexplode("seen").alias("bin", "n")).groupBy("bin").agg(F.sum("n").alias("n")).collect():  # BINS rows
