@@ -29,6 +29,7 @@ import struct
 import unicodedata
 from functools import lru_cache
 
+import numpy as np
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
@@ -38,7 +39,7 @@ MODEL = "word_bpe_49k.json"
 #: Fixed value: what Unicode counts as white space.
 SPACE = re.compile("[\t-\r \x85\xa0  -     　]+")
 #: Stretches remembered by a worker, their longest; characters of a text that are normalised at once, symbols of a word fed at once.
-REMEMBERED, SHORT, WINDOW, FED = 150_000, 40, 1 << 16, 4096
+REMEMBERED, SHORT, WINDOW, FED = 50_000, 40, 1 << 16, 4096
 #: Symbols of a word's beginning that is remembered; fewer than a merge list's lookahead, or nothing is.
 HEAD = 5
 #: Width of a token's number beside its merge's place, and what stands for a pair that does not merge.
@@ -119,7 +120,7 @@ class Merges:
         got = known.get(left)
         if got is None:
             self.checked += 1
-            if self.checked > 1_000_000:
+            if self.checked > 300_000:
                 self.checked = 0
                 for k in self._beside.values():
                     k.clear()
@@ -184,7 +185,7 @@ class Transducer:
             found = self.heads.get(head)
             if found is None:
                 self.feed(head)
-                if len(self.heads) >= REMEMBERED:
+                if len(self.heads) >= 20_000:
                     self.heads.clear()
                 found = self.heads[head] = self.state, self.last
             self.state, self.last = found[0], found[1][:]
@@ -447,7 +448,7 @@ def encode_documents(docs: DataFrame, path: str | None = None, with_ids: bool =
                 pieces = [p for found in t.encode(text) for p in found]
                 packed = b"".join(p[0] for p in pieces)
                 counts.append(len(packed) // 4)
-                ids.append(struct.unpack(f"<{len(packed) // 4}I", packed))
+                ids.append(np.frombuffer(packed, "<i4"))
                 back.append(t.decoder.first("".join(p[1] for p in pieces)))
             return doc_ids, texts, *kept, counts, ids, back
 

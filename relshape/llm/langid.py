@@ -79,7 +79,7 @@ class Encoder:
             out = table[at] if out is None else out * table[at]
         return out
 
-    def bundles(self, texts: list[str], most: int = 8_000):
+    def bundles(self, texts: list[str], most: int = 4_000):
         """(index, vector) of each text with a letter; n-gram vectors are shared by neighbouring texts."""
         held: list = []
         size = 0
