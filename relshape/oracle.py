@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from itertools import combinations
 
-from .workloads import sql_for
+from .workloads import FLAGS, sql_for
 
 #: Columns of the flat workloads: name to family (n number, d double, s text, t time).
 COLUMNS = {
@@ -31,6 +31,13 @@ COLUMNS["reviews"] = (
 )
 
 
+COLUMNS["docs_labels"] = {"doc_id": "n", "lang": "s", "source": "s", "n_chars": "n", "quality": "n", "toxic": "n"}
+COLUMNS["flagged"] = {
+    "l_orderkey": "n", "l_linenumber": "n", "l_extendedprice": "d", "l_shipmode_day": "n", "o_totalprice": "d", "o_orderstatus": "s",
+    "c_custkey": "n", "c_name": "s", "c_mktsegment": "s", "p_partkey": "n", "p_name": "s", "p_brand": "s",
+} | dict.fromkeys(FLAGS, "s")
+
+
 def _flat(workload: str) -> str:
     return f"f AS MATERIALIZED ({sql_for(workload, 'duckdb')})"
 
@@ -48,22 +55,53 @@ def profile_sql(workload: str) -> str:
 
 
 def strengths_sql(workload: str, columns: list[str] | None = None) -> str:
-    """lhs, rhs, uniq, pairs, m, density_l, density_r of every direction between the columns."""
+    """lhs, rhs, uniq, pairs, m, density_l, density_r, skew of every direction between the columns.
+
+    Values become numbers first, the most frequent one number 1; then one pass makes all pairs of a record."""
     kinds = COLUMNS[workload]
     names = columns or list(kinds)
-    prof = " UNION ALL ".join(
-        f"SELECT '{c}' AS a, (SELECT count(*) FROM (SELECT DISTINCT {c} FROM f)) AS uniq, (SELECT count({c}) FROM f) AS dense" for c in names
-    )
-    modes = ", ".join(f"(SELECT {c} FROM (SELECT {c}, count(*) AS n FROM f GROUP BY 1) ORDER BY n DESC, {c} IS NULL, {_text(c, kinds[c])} LIMIT 1) AS m_{c}" for c in names)
-    pairs = " UNION ALL ".join(
-        f"SELECT '{a}' AS a, '{b}' AS b, count(*) AS pairs, count(*) FILTER ({b} IS NOT DISTINCT FROM (SELECT m_{b} FROM modes)) AS mb, count(*) FILTER ({a} IS NOT DISTINCT FROM (SELECT m_{a} FROM modes)) AS ma FROM (SELECT DISTINCT {a}, {b} FROM f)"
-        for a, b in combinations(names, 2)
+    at = {c: i for i, c in enumerate(names)}
+    codes = ", ".join(f"v{i} AS MATERIALIZED (SELECT {c} AS v, n, row_number() OVER (ORDER BY n DESC, {c} IS NULL, {_text(c, kinds[c])}) AS i FROM (SELECT {c}, count(*) AS n FROM f GROUP BY 1))" for c, i in at.items())
+    coded = f"k AS MATERIALIZED (SELECT {', '.join(f'CAST(v{i}.i AS INTEGER) AS k{i}' for i in at.values())} FROM f {' '.join(f'JOIN v{i} ON f.{c} IS NOT DISTINCT FROM v{i}.v' for c, i in at.items())})"
+    prof = " UNION ALL ".join(f"SELECT {i} AS a, count(*) AS uniq, sum(CASE WHEN v IS NULL THEN 0 ELSE n END) AS dense, max(n) / sum(n) AS skew FROM v{i}" for i in at.values())
+    both = list(combinations(at.values(), 2))
+    lists = [", ".join(f"k{ab[side]}" for ab in both) for side in (0, 1)]
+    pairs = (
+        f"c AS MATERIALIZED (SELECT p, count(*) AS pairs, count(*) FILTER (y = 1) AS mb, count(*) FILTER (x = 1) AS ma FROM "
+        f"(SELECT DISTINCT p, x, y FROM (SELECT unnest(range({len(both)})) AS p, unnest([{lists[0]}]) AS x, unnest([{lists[1]}]) AS y FROM k)) GROUP BY p)"
     )
+    sides = f"[{', '.join(str(a) for a, _ in both)}]", f"[{', '.join(str(b) for _, b in both)}]"
+    label = "[" + ", ".join(f"'{c}'" for c in names) + "]"
     return (
-        f"WITH {_flat(workload)}, prof AS ({prof}), modes AS MATERIALIZED (SELECT {modes}), c AS ({pairs}), "
-        "d AS (SELECT a AS lhs, b AS rhs, pairs, mb AS m FROM c UNION ALL SELECT b, a, pairs, ma FROM c), "
-        "strengths AS (SELECT lhs, rhs, CAST(l.uniq AS BIGINT) AS uniq, CAST(pairs AS BIGINT) AS pairs, CAST(m AS BIGINT) AS m, l.dense AS dl, r.dense AS dr, l.uniq AS ul, r.uniq AS ur "
-        "FROM d JOIN prof l ON lhs = l.a JOIN prof r ON rhs = r.a) "
+        f"WITH {_flat(workload)}, {codes}, {coded}, prof AS MATERIALIZED ({prof}), {pairs}, "
+        f"d AS (SELECT {sides[0]}[p + 1] AS l, {sides[1]}[p + 1] AS r, pairs, mb AS m FROM c UNION ALL SELECT {sides[1]}[p + 1], {sides[0]}[p + 1], pairs, ma FROM c), "
+        f"strengths AS (SELECT {label}[d.l + 1] AS lhs, {label}[d.r + 1] AS rhs, CAST(l.uniq AS BIGINT) AS uniq, CAST(pairs AS BIGINT) AS pairs, CAST(m AS BIGINT) AS m, l.dense AS dl, r.dense AS dr, l.uniq AS ul, r.uniq AS ur, r.skew AS skew "
+        "FROM d JOIN prof l ON d.l = l.a JOIN prof r ON d.r = r.a) "
+    )
+
+
+def hard_sql(workloads: list[str]) -> str:
+    return " UNION ALL ".join(f"SELECT '{w}' AS workload, * FROM ({strengths_sql(w)} SELECT CAST(count(*) FILTER (uniq = pairs) AS BIGINT) AS hard FROM strengths WHERE ul > 1 AND ur > 1 AND dl >= dr)" for w in workloads)
+
+
+def excluded_sql(workloads: list[str], alpha: float = 0.99) -> str:
+    """What the plain formula accepts and the discounted one does not: its share, and how skewed the dependents are."""
+    gone = f"NOT coalesce(pairs > m AND (uniq - m) / (pairs - m) > {alpha}, false)"
+    return " UNION ALL ".join(
+        f"SELECT '{w}' AS workload, * FROM ({strengths_sql(w)} SELECT coalesce(count(*) FILTER ({gone}) / nullif(count(*), 0), 0.0) AS excluded_share, coalesce(avg(skew) FILTER ({gone}), 0.0) AS excluded_skew "
+        f"FROM strengths WHERE ul > 1 AND ur > 1 AND dl >= dr AND uniq / pairs > {alpha})"
+        for w in workloads
+    )
+
+
+def alpha_sql(workload: str, alphas: list[float]) -> str:
+    counts = " UNION ALL ".join(f"SELECT CAST({a} AS DOUBLE) AS alpha, CAST(count(*) FILTER (pairs > m AND (uniq - m) / (pairs - m) > {a}) AS BIGINT) AS dependencies FROM strengths WHERE ul > 1 AND ur > 1 AND dl >= dr" for a in alphas)
+    return strengths_sql(workload) + counts
+
+
+def top_sql(workload: str, most: int) -> str:
+    return strengths_sql(workload) + (
+        f"SELECT lhs, rhs, uniq, pairs, m, round(s, 6) AS strength FROM (SELECT *, (uniq - m) / (pairs - m) AS s FROM strengths WHERE ul > 1 AND ur > 1 AND pairs > m) WHERE s < 1 ORDER BY s DESC, lhs, rhs LIMIT {most}"
     )
 
 
@@ -76,7 +114,7 @@ def soft_fds_sql(workload: str, alpha: float = 0.99) -> str:
 
 def strength_sql(workload: str, columns: list[str], formula: str) -> str:
     value = "uniq / pairs" if formula == "plain" else "CASE WHEN pairs > m THEN (uniq - m) / (pairs - m) END"
-    return strengths_sql(workload, columns) + f"SELECT lhs, rhs, uniq, pairs, m, round({value}, 6) AS strength FROM strengths"
+    return strengths_sql(workload, columns) + f"SELECT lhs, rhs, uniq, pairs, m, round({value}, 6) AS strength FROM strengths WHERE ul > 1 AND ur > 1"
 
 
 def fd_count_sql(workloads: list[str], alpha: float = 0.99) -> str:

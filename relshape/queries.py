@@ -96,12 +96,9 @@ for _n in NAMES:
     add(f"soft_fds_{_n}", _soft_fds(_n), oracle.soft_fds_sql(_n))
 add("soft_fds_prefiltered", _soft_fds("shipments", prefilter="hll"), oracle.soft_fds_sql("shipments"))
 
-_SOME = ["l_orderkey", "c_custkey", "cn_key", "cn_name", "cancelled", "cancel_code", "hold", "l_shipdate"]
-
-
 def _strength(formula):
     def run(s, d):
-        _, edges = softfd.mine(flat(s, d, "shipments").select(*_SOME), ALPHA, prune=False)
+        _, edges = softfd.mine(flat(s, d, "shipments"), ALPHA, prune=False)
         rows = [(e.lhs, e.rhs, e.uniq, e.pairs, e.m, None if e.strength(formula) is None else round(e.strength(formula), 6)) for e in edges]
         return s.createDataFrame(rows, "lhs string, rhs string, uniq long, pairs long, m long, strength double")
 
@@ -109,7 +106,7 @@ def _strength(formula):
 
 
 for _f in ("plain", "discounted"):
-    add(f"strength_{_f}_shipments", _strength(_f), oracle.strength_sql("shipments", _SOME, _f))
+    add(f"strength_{_f}_shipments", _strength(_f), oracle.strength_sql("shipments", None, _f))
 
 
 def _fd_counts(s, d):
@@ -136,13 +133,37 @@ def _skew(s, d, n):
     return float(c["excluded_share"]), float(c["excluded_skew"])
 
 
-add("excluded_skew_report", _report("excluded_share double, excluded_skew double", _skew))
-add("hard_fd_counts", _report("hard long", lambda s, d, n: (len([e for e in synthesis(s, d, n).edges if e.pairs and e.uniq == e.pairs and e.density_l >= e.density_r]),)))
+add("excluded_skew_report", _report("excluded_share double, excluded_skew double", _skew), oracle.excluded_sql(list(NAMES)))
+
+
+def _flagged(s, d):
+    profile, edges = softfd.mine(flat(s, d, "flagged"), ALPHA)
+    c = measures.fd_counts(edges, profile)
+    return s.createDataFrame([("flagged", float(c["excluded_share"]), float(c["excluded_skew"]))], "workload string, excluded_share double, excluded_skew double")
+
+
+add("excluded_skew_flagged", _flagged, oracle.excluded_sql(["flagged"]))
+# Tables of texts with their labels: sparse labels that are no measure of the input.
+add("soft_fds_texts", _soft_fds("docs_labels"), oracle.soft_fds_sql("docs_labels"))
+add("profile_texts", _profile("docs_labels"), oracle.profile_sql("docs_labels"))
+
+
+def _text_schema(s, d):
+    """All phases over texts and labels: nothing but the record itself is an entity, and it is rebuilt whole."""
+    f = flat(s, d, "docs_labels")
+    y = synthesize(f, ALPHA)
+    back = y.rebuild(y.load()).select(*f.columns)
+    lost = f.distinct().exceptAll(back).agg(F.count("*").cast("long").alias("lost"))
+    return lost.select(F.lit(f.columns[0]).alias("first_column"), "lost")
+
+
+add("synthesize_texts", _text_schema, "SELECT 'doc_id' AS first_column, CAST(0 AS BIGINT) AS lost")
+add("hard_fd_counts", _report("hard long", lambda s, d, n: (len([e for e in synthesis(s, d, n).edges if e.pairs and e.uniq == e.pairs and e.density_l >= e.density_r]),)), oracle.hard_sql(list(NAMES)))
 
 
 def _alpha_sweep(s, d):
     rows = []
-    for a in (0.9, 0.95, 0.99, 0.999):
+    for a in ALPHAS:
         profile, edges = softfd.mine(flat(s, d, "reposts"), a)
         tree = build_tree([p.name for p in profile], edges, a)
         rows.append((a, len(softfd.accepted(edges, a)), len(tree.groups), tree.height()))
@@ -150,6 +171,15 @@ def _alpha_sweep(s, d):
 
 
 add("alpha_sweep", _alpha_sweep)
+ALPHAS = [0.9, 0.95, 0.99, 0.999]
+
+
+def _alpha_counts(s, d):
+    rows = [(a, len(softfd.accepted(softfd.mine(flat(s, d, "reposts"), a)[1], a))) for a in ALPHAS]
+    return s.createDataFrame(rows, "alpha double, dependencies long")
+
+
+add("alpha_dependencies", _alpha_counts, oracle.alpha_sql("reposts", ALPHAS))
 
 
 def _tree(name, **options):
@@ -213,7 +243,14 @@ def _sample_curve(s, d):
 
 add("sample_curve", _sample_curve)
 add("multi_attribute_fds", lambda s, d: softfd.mine_pairs(flat(s, d, "profiles").select("u_id", "event_type", "profile_version", "v_colour"), ALPHA))
-add("topk_fds", lambda s, d: softfd.strength_table(flat(s, d, "reposts").select("u_id", "u_name", "pl_id", "pl_name", "k", "event_type")).where("strength < 1").orderBy(F.desc("strength"), "lhs", "rhs").limit(10))
+
+
+def _top(s, d):
+    rows = softfd.strength_table(flat(s, d, "reposts"), prune=False).where("strength < 1").orderBy(F.desc("strength"), "lhs", "rhs").limit(10)
+    return rows.select("lhs", "rhs", "uniq", "pairs", "m", F.round("strength", 6).alias("strength"))
+
+
+add("topk_fds", _top, oracle.top_sql("reposts", 10))
 
 # Phase 2
 

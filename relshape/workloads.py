@@ -94,7 +94,19 @@ DOCS_LABELS = """
 SELECT d.doc_id, d.lang, d.source, d.n_chars, l.quality, l.toxic FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id
 """
 
-FLAT_SQL = {"shipments": SHIPMENTS, "reposts": REPOSTS, "reviews": REVIEWS, "profiles": PROFILES, "docs_labels": DOCS_LABELS}
+#: Flags that a few records in ten thousand hold: nearly every attribute with many values seems to determine them until their common value is discounted.
+FLAGS = {"recalled": (69069, 10007), "disputed": (16807, 9973), "escorted": (48271, 9949), "weighed": (39373, 10037), "sealed": (30903, 9967), "rerouted": (26417, 10009)}
+FLAGGED = (
+    """
+SELECT l_orderkey, l_linenumber, l_extendedprice, l_shipmode_day, o_totalprice, o_orderstatus, c_custkey, c_name, c_mktsegment, p_partkey, p_name, p_brand,
+       """
+    + ", ".join(f"CASE WHEN ({m} * l_orderkey + 31 * l_linenumber + {i}) % {n} = 0 THEN 'Y' ELSE 'N' END AS {f}" for i, (f, (m, n)) in enumerate(FLAGS.items()))
+    + """
+FROM (SELECT *, l_orderkey % 28 AS l_shipmode_day FROM lineitem) li JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN part ON l_partkey = p_partkey
+"""
+)
+
+FLAT_SQL = {"flagged": FLAGGED, "shipments": SHIPMENTS, "reposts": REPOSTS, "reviews": REVIEWS, "profiles": PROFILES, "docs_labels": DOCS_LABELS}
 
 
 def sql_for(name: str, dialect: str) -> str:
