@@ -13,6 +13,7 @@ from .operators.matching import Match
 from .operators.softfd import Edge, Profile, accepted
 from .plans.attrtree import Tree
 from .plans.schema import Schema
+from .session import settle
 
 #: Fixed values of the storage model: bytes of a tuple header, of a document id, and of fixed-width values.
 HEADER, DOC_ID = 22, 8
@@ -35,16 +36,8 @@ def tree_stats(tree: Tree) -> dict[str, int]:
 
 
 def merge_stats(tree: Tree, workload: str) -> dict[str, int]:
-    """Merged units, and those that join attributes of different roles which the analyst does not hold for one."""
-    twins = ("buyer_", "payer_")
-
-    def side(a: str) -> str:
-        for p in ("cn_", "cr_", "sn_", "sr_", "o_re_", "o_u_", "o_pl_", "o_", "u_", "pl_", "rvw_", "asg_", "hs_", "bs_", "pr_", *twins):
-            if a.startswith(p):
-                return "twin" if p in twins else p
-        return ""
-
-    invalid = [u for u in tree.merged if workload == "reviews" and len({side(a) for a in u}) > 1]
+    """Merged units, and those that join attributes of several roles (by the analyst's list)."""
+    invalid = [u for u in tree.merged if len({workloads.role_of(workload, a) for a in u}) > 1]
     return {"merged": len(tree.merged), "invalid": len(invalid)}
 
 
@@ -139,7 +132,13 @@ def tuples_per_document(relations: dict[str, DataFrame], documents: int) -> floa
     return sum(df.count() for df in relations.values()) / documents if documents else 0.0
 
 
-def parquet_bytes(spark, folder: str) -> int:
-    """Bytes of written files under a folder, in any store that Spark reads."""
-    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
-    return path.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+def parquet_bytes(df: DataFrame) -> int:
+    """Bytes of a table as written Parquet files, in the shared folder and any store that Spark reads."""
+    spark = df.sparkSession
+    files = settle(df, "parquet-size").inputFiles()
+    conf = spark._jsparkSession.sessionState().newHadoopConf()
+    total = 0
+    for folder in {f.rsplit("/", 1)[0] for f in files}:
+        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        total += sum(s.getLen() for s in path.getFileSystem(conf).listStatus(path) if s.getPath().getName().endswith(".parquet"))
+    return total

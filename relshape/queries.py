@@ -459,6 +459,15 @@ def sizes(s: SparkSession, d: str, n: str) -> dict[str, float]:
 add("dedup_ratio_report", _report("synthesized double, inlined double, ternary double, flat double", lambda s, d, n: tuple(float(x) for x in sizes(s, d, n).values())))
 
 
+def _parquet(s, d, n):
+    """The same ratio by the bytes of Parquet files: of the input, the synthesized relations, and the flat table."""
+    given = measures.parquet_bytes(nested(s, d, n))
+    return given / max(sum(map(measures.parquet_bytes, relations(s, d, n).values())), 1), given / max(measures.parquet_bytes(flat(s, d, n)), 1)
+
+
+add("parquet_ratio_report", _report("synthesized double, flat double", _parquet))
+
+
 def _per_document(s, d, n):
     doc = nested(s, d, n)
     records = doc.count()

@@ -234,6 +234,22 @@ GOLD = {
 }
 
 
+#: Prefixes of the roles that attributes belong to, longest first, and what else belongs to a role; twins are one role played twice.
+ROLES = {
+    "shipments": (("cn_", "cr_", "sn_", "sr_", "l_", "o_", "c_", "s_", "p_"), {"l_orderkey": "o_", "cancelled": "l_", "cancel_code": "l_", "hold": "l_"}),
+    "reposts": (("o_re_", "o_u_", "o_pl_", "o_", "u_", "pl_"), {}),
+    "reviews": (("buyer_", "payer_", "rvw_", "asg_", "hs_", "bs_", "pr_", "o_"), {"buyer_orders_so_far": "o_"}),
+}
+TWINS = {"payer_": "buyer_"}
+
+
+def role_of(workload: str, attribute: str) -> str:
+    """The role that an analyst sees an attribute in."""
+    prefixes, own = ROLES[workload]
+    found = own.get(attribute) or next((p for p in prefixes if attribute.startswith(p)), "")
+    return TWINS.get(found, found)
+
+
 def equivalent(workload: str, a: str, b: str) -> bool:
     """Whether two attributes mean the same property (of two roles), by the analyst's naming."""
 
