@@ -7,6 +7,7 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
 
+from .operators.clusters import domain_clusters
 from .operators.load import load, reconstruct
 from .operators.matching import Match, match_entities
 from .operators.profile import encoded, group_cardinality
@@ -45,7 +46,10 @@ def synthesize(flat: DataFrame, alpha: float = 0.99, target: str = "row", epsilo
     tree = build_tree([p.name for p in profile], edges, alpha, formula, cycles, heuristic, seed)
     seconds["phase1"], start = time.time() - start, time.time()
     records = profile[0].records if profile else 0
-    matches = match_entities(flat, tree, alpha, leaf_units=leaf_units, coded=with_nulls(numbers), records=records, **(matching or {}))
+    # Attributes are compared within clusters of overlapping domains, unless ``matching`` says otherwise.
+    values = with_nulls(numbers)
+    options = {"clusters": domain_clusters(flat, coded=values) if "clusters" not in (matching or {}) else None} | (matching or {})
+    matches = match_entities(flat, tree, alpha, leaf_units=leaf_units, coded=values, records=records, **options)
     seconds["phase2"], start = time.time() - start, time.time()
     schema = build_schema(tree, matches, lambda groups: group_cardinality(coded, groups), target, epsilon, grouping, leaf_units)
     seconds["phase3"] = time.time() - start

@@ -1,6 +1,6 @@
 """Loading records into a schema, and rebuilding the records from it.
 
-A row's key is a digest of its content: of its attributes' values (in the column's type) and of the keys of the rows that it refers to.  All keys of a
+A row's key is a digest (128 bits) of its content: of its attributes' values (in the column's type) and of the keys of the rows that it refers to.  All keys of a
 record are expressions on the record, so each relation is one projection for each role, a union and a deduplication; no join is
 needed to know what refers to what.  Ids number the digests in order: rank inside a prefix bucket plus the counts of the buckets
 before it, so no task sorts a whole relation, and the same content always gets the same ids.
@@ -29,10 +29,10 @@ def row_key(role: Role, schema: Schema, types: dict) -> Column:
     parts = [F.col(f"`{role.columns[c]}`").cast(column_type(c, role.relation, schema, types)).alias(f"a{i}") for i, c in enumerate(r.attributes) if c in role.columns]
     parts += [row_key(role.refs[k], schema, types).alias(f"k{i}") for i, k in enumerate(r.keys) if k in role.refs]
     if not parts:
-        return F.lit(None).cast("string")
+        return F.lit(None).cast("binary")
     text = F.to_json(F.struct(*parts), {"timestampFormat": "yyyy-MM-dd'T'HH:mm:ss.SSSSSS"})
     # NULL fields are left out of the text: a row without any value is the empty object.
-    return F.when(text != "{}", F.sha2(text, 256))
+    return F.when(text != "{}", F.unhex(F.substring(F.sha2(text, 256), 1, 32)))
 
 
 def column_type(column: str, relation: str, schema: Schema, types: dict):
@@ -48,7 +48,7 @@ def role_rows(flat: DataFrame, role: Role, schema: Schema) -> DataFrame:
     for c in r.attributes:
         kind = column_type(c, r.name, schema, types)
         out.append((F.col(f"`{role.columns[c]}`").cast(kind) if c in role.columns else F.lit(None).cast(kind)).alias(c))
-    out += [(row_key(role.refs[k], schema, types) if k in role.refs else F.lit(None).cast("string")).alias(k) for k in r.keys]
+    out += [(row_key(role.refs[k], schema, types) if k in role.refs else F.lit(None).cast("binary")).alias(k) for k in r.keys]
     return flat.select(*out).where(F.col(KEY).isNotNull())
 
 
@@ -62,7 +62,7 @@ def content(flat: DataFrame, schema: Schema) -> dict[str, DataFrame]:
 
 def with_ids(rows: DataFrame) -> DataFrame:
     """``rows`` with an integer id from 1, in order of their keys."""
-    bucket = F.substring(KEY, 1, 3)
+    bucket = F.substring(F.hex(F.substring(KEY, 1, 2)), 1, 3)
     counted = rows.groupBy(bucket.alias("_b")).agg(F.count("*").alias("_n"))  # 4096 rows at most
     before = counted.withColumn("_before", F.coalesce(F.sum("_n").over(Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     ranked = rows.withColumn("_b", bucket).withColumn("_r", F.row_number().over(Window.partitionBy("_b").orderBy(KEY)))
@@ -78,6 +78,8 @@ def load(flat: DataFrame, schema: Schema, keys: bool = False, durable: bool = Tr
         r = schema.relations[n]
         for k, target in r.keys.items():
             if target in ids:
+                # A row without this key gets one that no row has, from its own: such rows may be most, and must not meet in one task.
+                df = df.withColumn(k, F.coalesce(k, F.concat(F.lit(b"-"), KEY)))
                 df = df.join(ids[target].withColumnRenamed("_k", k).withColumnRenamed("_id", f"{k}__id"), k, "left").drop(k).withColumnRenamed(f"{k}__id", k)
             else:
                 df = df.withColumn(k, F.lit(None).cast("long"))

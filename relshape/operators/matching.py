@@ -21,7 +21,9 @@ from .profile import encoded, families
 
 @dataclass
 class Match:
-    """A compared pair: the parent attributes joined on, the joined records, the attribute mapping, and the verdict ("" is a match)."""
+    """A compared pair: the parent attributes joined on, the joined records, the attribute mapping, and the verdict ("" is a match).
+
+    A redundant match follows from one of enclosing subtrees: it was not counted, its numbers are those of the enclosing match."""
 
     pair: Pair
     on: tuple[str, str]
@@ -30,6 +32,7 @@ class Match:
     mapping: dict[str, list[str]]
     verdict: str = ""
     redundant: bool = False
+    counted: bool = True
     adopted: dict[str, str] = field(default_factory=dict)
 
     @property
@@ -72,11 +75,13 @@ def join_sizes(coded: DataFrame, combos: list[tuple[str, str]]) -> dict[tuple[st
 def attr_matrix(coded: DataFrame, cases: list[tuple[str, str, frozenset[str], frozenset[str]]], method: str = "counts", null_equal: bool = False, clusters: dict[str, int] | None = None) -> list[dict[tuple[str, str], int]]:
     """Agreements of attribute pairs on the joined records, for each case (p1, p2, attributes 1, attributes 2).
 
-    ``method="join"`` makes the join (a check for small inputs).  With ``clusters`` only attributes of one cluster are compared.
+    ``method="join"`` makes the join (a check for small inputs).  With ``clusters`` only attributes of one cluster are compared: an attribute
+    without a partner is not counted at all, and values meet within their cluster only.
     """
     if not cases:
         return []
     allowed = lambda a, b: clusters is None or clusters.get(a) == clusters.get(b)
+    cases = [(p1, p2, *_partnered(s1, s2, clusters)) for p1, p2, s1, s2 in cases]
     if method == "join":
         out = []
         for p1, p2, s1, s2 in cases:
@@ -87,26 +92,40 @@ def attr_matrix(coded: DataFrame, cases: list[tuple[str, str, frozenset[str], fr
             out.append({c: row[i] for i, c in enumerate(cells) if row[i]})
         return out
     names = {a: i for i, a in enumerate(coded.columns)}
+    if not any(s1 for _, _, s1, _ in cases):
+        return [{} for _ in cases]
     need = sorted({(p1, a) for p1, _, s1, _ in cases for a in s1} | {(p2, a) for _, p2, _, s2 in cases for a in s2})
     value = lambda a: F.coalesce(F.col(f"`{a}`").cast("string"), F.lit("\x00")) if null_equal else F.col(f"`{a}`")
     cells = F.array(*[F.struct(F.lit(names[p]).alias("p"), F.lit(names[a]).alias("a"), F.col(f"`{p}`").alias("v"), value(a).alias("x")) for p, a in need])
     counts = coded.select(F.explode(cells).alias("c")).select("c.*").where("v is not null and x is not null").groupBy("p", "a", "v", "x").agg(F.count("*").alias("c"))
     spark = coded.sparkSession
     # Which counts take part in which case: cases x attributes rows, made on the driver.
-    sides = [(k, s, names[p], names[a]) for k, (p1, p2, s1, s2) in enumerate(cases) for s, p, attrs in ((1, p1, s1), (2, p2, s2)) for a in attrs]
-    plan = F.broadcast(spark.createDataFrame(sides, "k int, side int, p int, a int"))
+    sides = [(k, s, names[p], names[a], clusters[a] if clusters else 0) for k, (p1, p2, s1, s2) in enumerate(cases) for s, p, attrs in ((1, p1, s1), (2, p2, s2)) for a in attrs]
+    plan = F.broadcast(spark.createDataFrame(sides, "k int, side int, p int, a int, domain int"))
     both = counts.join(plan, ["p", "a"])
-    left = both.where("side = 1").select("k", "v", "x", F.col("a").alias("a1"), F.col("c").alias("c1"))
-    right = both.where("side = 2").select("k", "v", "x", F.col("a").alias("a2"), F.col("c").alias("c2"))
-    rows = left.join(right, ["k", "v", "x"]).groupBy("k", "a1", "a2").agg(F.sum(F.col("c1").cast("decimal(19,0)") * F.col("c2").cast("decimal(19,0)")).alias("hits"))
+    left = both.where("side = 1").select("k", "v", "x", "domain", F.col("a").alias("a1"), F.col("c").alias("c1"))
+    right = both.where("side = 2").select("k", "v", "x", "domain", F.col("a").alias("a2"), F.col("c").alias("c2"))
+    rows = left.join(right, ["k", "v", "x", "domain"]).groupBy("k", "a1", "a2").agg(F.sum(F.col("c1").cast("decimal(19,0)") * F.col("c2").cast("decimal(19,0)")).alias("hits"))
     out = [{} for _ in cases]
     for r in rows.collect():
-        a, b = coded.columns[r["a1"]], coded.columns[r["a2"]]
-        if allowed(a, b):
-            out[r["k"]][a, b] = int(r["hits"])
+        out[r["k"]][coded.columns[r["a1"]], coded.columns[r["a2"]]] = int(r["hits"])
     return out
 
 
+def _partnered(one: frozenset[str], two: frozenset[str], clusters: dict[str, int] | None) -> tuple[frozenset[str], frozenset[str]]:
+    """The attributes of either side that have one of their cluster on the other."""
+    if clusters is None:
+        return one, two
+    both = {clusters.get(a) for a in one} & {clusters.get(b) for b in two}
+    return tuple(frozenset(a for a in side if clusters.get(a) in both) for side in (one, two))
+
+
+def cells(found: list[Match], clusters: dict[str, int] | None = None) -> int:
+    """How many pairs of attributes were counted for these matches and rejected pairs (of the combination that stands for each pair)."""
+    tested = [_partnered(m.pair.attributes_one, m.pair.attributes_two, clusters) for m in found if m.counted]
+    return sum(sum(clusters is None or clusters.get(a) == clusters.get(b) for a, b in product(one, two)) for one, two in tested)
+
+
 def match_attributes(hits: dict[tuple[str, str], int], join_rows: int, alpha: float) -> dict[str, list[str]]:
     """For each attribute the ones it agrees with most, if often enough; ties in order of name."""
     best: dict[str, list[tuple[int, str]]] = {}
@@ -132,7 +151,8 @@ def verdict(pair: Pair, on: tuple[str, str], join_rows: int, mapping: dict[str,
 def match_entities(flat: DataFrame, tree: Tree, alpha: float = 0.99, min_join_fraction: float | None = None, leaf_units: str = "entity", method: str = "counts", null_equal: bool = False, clusters: dict[str, int] | None = None, nested: str = "exploit", partner_orphans: bool = True, coded: DataFrame | None = None, records: int | None = None) -> list[Match]:
     """All compared pairs, matches and rejected ones with the reason.
 
-    ``nested="exploit"`` flags a match that follows from a match of enclosing subtrees; ``partner_orphans`` lets an unmapped
+    ``nested="exploit"`` goes from enclosing subtrees to those inside: a pair whose roots a match of enclosing subtrees maps onto each other,
+    with most of its attributes, follows from that match and is not counted again.  ``partner_orphans`` lets an unmapped
     attribute of a matched pair take the mapping that a matched subtree around it inside has.
     """
     coded = encoded(flat) if coded is None else coded
@@ -142,22 +162,27 @@ def match_entities(flat: DataFrame, tree: Tree, alpha: float = 0.99, min_join_fr
     compared = pairs(subtrees(tree, leaf_units), tree)
     combos = {p: [(a, b) for a, b in product(p.one.root, p.two.root) if kinds[a] == kinds[b] and (clusters is None or clusters.get(a) == clusters.get(b))] for p in compared}
     sizes = join_sizes(coded, sorted({c for cs in combos.values() for c in cs}))
-    live = [(p, c) for p in compared for c in combos[p] if sizes[c] and sizes[c] >= fraction * records]
-    matrices = attr_matrix(coded, [(a, b, p.attributes_one, p.attributes_two) for p, (a, b) in live], method, null_equal, clusters)
-    by_pair: dict[Pair, list[Match]] = {}
-    for (p, c), hits in zip(live, matrices, strict=True):
-        mapping = match_attributes(hits, sizes[c], alpha)
-        by_pair.setdefault(p, []).append(Match(p, c, sizes[c], hits, mapping, verdict(p, c, sizes[c], mapping, records, fraction)))
-    out = []
-    for p in compared:
-        if p in by_pair:
-            # Of merged parents: the combination with most mapped attributes, then the larger join.
-            out.append(min(by_pair[p], key=lambda m: (bool(m.verdict), -len(m.mapping), -m.join_rows, m.on)))
-        else:
-            best = max(((sizes[c], c) for c in combos[p]), default=(0, ("", "")))
-            out.append(Match(p, best[1], best[0], {}, {}, verdict(p, best[1], best[0], {}, records, fraction)))
-    if nested == "exploit":
-        _flag_redundant(out, tree)
+    found: dict[Pair, Match] = {}
+    for wave in _waves(compared) if nested == "exploit" else [compared]:
+        live = []
+        for p in wave:
+            if nested == "exploit" and (m := _implied(p, found)):
+                found[p] = m
+            else:
+                live += [(p, c) for c in combos[p] if sizes[c] and sizes[c] >= fraction * records]
+        by_pair: dict[Pair, list[Match]] = {}
+        matrices = attr_matrix(coded, [(a, b, p.attributes_one, p.attributes_two) for p, (a, b) in live], method, null_equal, clusters)
+        for (p, c), hits in zip(live, matrices, strict=True):
+            mapping = match_attributes(hits, sizes[c], alpha)
+            by_pair.setdefault(p, []).append(Match(p, c, sizes[c], hits, mapping, verdict(p, c, sizes[c], mapping, records, fraction)))
+        for p in wave:
+            if p in by_pair:
+                # Of merged parents: the combination with most mapped attributes, then the larger join.
+                found[p] = min(by_pair[p], key=lambda m: (bool(m.verdict), -len(m.mapping), -m.join_rows, m.on))
+            elif p not in found:
+                best = max(((sizes[c], c) for c in combos[p]), default=(0, ("", "")))
+                found[p] = Match(p, best[1], best[0], {}, {}, verdict(p, best[1], best[0], {}, records, fraction), counted=False)
+    out = [found[p] for p in compared]
     if partner_orphans:
         _partner_orphans(out)
     return out
@@ -167,13 +192,35 @@ def _inside(small: Subtree, large: Subtree) -> bool:
     return small.root != large.root and small.attributes <= large.attributes
 
 
-def _flag_redundant(found: list[Match], tree: Tree) -> None:
-    matches = [m for m in found if not m.verdict]
-    for m in matches:
-        for outer in matches:
-            for a, b in ((m.pair.one, m.pair.two), (m.pair.two, m.pair.one)):
-                if _inside(a, outer.pair.one) and _inside(b, outer.pair.two) and any(outer.first().get(x) in b.root for x in a.root):
-                    m.redundant = True
+def _around(outer: Pair, inner: Pair) -> list[bool]:
+    """How an enclosing pair holds another: False if side by side, True if crosswise."""
+    return [crossed for crossed, (a, b) in ((False, (inner.one, inner.two)), (True, (inner.two, inner.one))) if _inside(a, outer.one) and _inside(b, outer.two)]
+
+
+def _waves(compared: list[Pair]) -> list[list[Pair]]:
+    """Pairs in the order of testing: each after all pairs that enclose it."""
+    depth: dict[Pair, int] = {}
+    for p in sorted(compared, key=lambda p: -len(p.one.attributes) - len(p.two.attributes)):
+        depth[p] = 1 + max((depth[q] for q in depth if _around(q, p)), default=-1)
+    return [[p for p in compared if depth[p] == d] for d in range(max(depth.values(), default=-1) + 1)]
+
+
+def _implied(p: Pair, found: dict[Pair, Match]) -> Match | None:
+    """The match that follows from an enclosing one."""
+    for outer in found.values():
+        if outer.verdict:
+            continue
+        for crossed in _around(outer.pair, p):
+            hits = {(b, a) if crossed else (a, b): h for (a, b), h in outer.hits.items()}
+            pairs_of = [(b, a) if crossed else (a, b) for a, bs in outer.mapping.items() for b in bs]
+            mapping: dict[str, list[str]] = {}
+            for a, b in pairs_of:
+                if a in p.attributes_one and b in p.attributes_two:
+                    mapping.setdefault(a, []).append(b)
+            on = next(((a, b) for a in p.one.root for b in mapping.get(a, ()) if b in p.two.root), None)
+            if on and 2 * len(mapping) > min(len(p.attributes_one), len(p.attributes_two)) and not verdict(p, on, outer.join_rows, mapping, 0, 0):
+                return Match(p, on, outer.join_rows, {c: hits[c] for c in ((a, b) for a, bs in mapping.items() for b in bs)}, mapping, redundant=True, counted=False)
+    return None
 
 
 def _partner_orphans(found: list[Match]) -> None:

@@ -92,6 +92,16 @@ def test_reposts_lossless_and_views(spark, reposts, tmp_path):
     assert spark.read.parquet(f"{tmp_path}/pl_id.parquet").count() == 25
 
 
+def test_no_join_meets_null_keys(reposts):
+    """Nine in ten records have no original: their empty keys are spread, not joined in one place."""
+    f, y = reposts
+    (root,) = [df for n, df in y.load().items() if n == "root"]
+    plan = root._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join LeftOuter" in plan and "coalesce" in plan
+    keyed = y.load(keys=True)
+    assert dict(keyed["root"].dtypes)["_key"] == "binary" and keyed["root"].where("length(_key) <> 16").count() == 0
+
+
 def test_ids_repeat(reposts):
     f, y = reposts
     one, two = ([tuple(r) for r in y.load()["u_id"].orderBy("id").limit(50).collect()] for _ in range(2))
@@ -106,6 +116,25 @@ def test_counts_equal_the_join(reposts):
         assert attr_matrix(coded, case, "counts", null_equal) == attr_matrix(coded, case, "join", null_equal)
 
 
+def test_nested_matches_and_clusters_save_counting(spark, reposts):
+    """Implied pairs and attributes of other domains are not counted, and the matches stay the same."""
+    from relshape.operators.matching import cells
+
+    f, y = reposts
+    clusters = domain_clusters(f)
+    shape = lambda ms: sorted((m.pair.one.name, m.pair.two.name, sorted(m.mapping.items())) for m in ms if not m.verdict)
+    every = match_entities(f, y.tree, nested="off")
+    fewer = match_entities(f, y.tree)
+    fewest = match_entities(f, y.tree, clusters=clusters)
+    assert shape(every) == shape(fewer) == shape(fewest) == shape(y.matches)
+    assert cells(fewest, clusters) < cells(fewer) / 3 and cells(fewer) < cells(every)
+    assert sum(m.redundant for m in fewer) == 2 and all(not m.counted for m in fewer if m.redundant)
+    coded = encoded(f.limit(800))
+    case = [("u_id", "o_u_id", frozenset(["u_id", "u_name", "pl_id"]), frozenset(["o_u_id", "o_u_name", "o_pl_id"]))]
+    assert attr_matrix(coded, case, "counts", clusters=clusters) == attr_matrix(coded, case, "join", clusters=clusters)
+    assert attr_matrix(coded, case, clusters={c: i for i, c in enumerate(coded.columns)}) == [{}]
+
+
 def test_baselines(spark):
     n = workloads.nested_reposts(spark, "/root/testdata/sf0.001")
     relations = inlining.shared(n.schema)
