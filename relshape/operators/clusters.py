@@ -16,21 +16,40 @@ def bottom_k(coded: DataFrame, k: int = 256) -> DataFrame:
     return least.groupBy("attr").agg(F.array_sort(F.collect_list("h")).alias("sketch")).join(sizes, "attr")
 
 
+#: Values of the smaller set that must be seen before it counts as apart from the larger one.
+ENOUGH = 16
+
+
 def containment(a: list[int], na: int, b: list[int], nb: int) -> float:
-    """Estimated share of the smaller value set that lies in the larger one."""
+    """Share of the smaller value set that lies in the larger one: exact where both sketches hold all values, else estimated from the
+    hashes that both sketches cover; 1 where these are too few to tell, so that what may overlap stays together."""
     if not a or not b:
         return 0.0
-    k = min(len(a), len(b))
-    union = sorted(set(a) | set(b))[:k] if na > len(a) or nb > len(b) else sorted(set(a) | set(b))
-    both = set(a) & set(b)
-    jaccard = sum(h in both for h in union) / len(union)
-    return min(1.0, jaccard * (na + nb) / ((1 + jaccard) * min(na, nb)))
+    # Up to the largest hash of a sketch that is cut off, both lists are whole.
+    cover = min([max(s) for s, n in ((a, na), (b, nb)) if n > len(s)], default=None)
+    one, two = ({h for h in s if cover is None or h <= cover} for s in (a, b))
+    small = one if na <= nb else two
+    if cover is not None and len(small) < ENOUGH:
+        return 1.0
+    return len(one & two) / len(small)
+
+
+def _members(coded: DataFrame, sets: dict[str, list[int]]) -> dict[tuple[str, str], int]:
+    """How many values of each small set (at most a sketch of hashes each) every attribute holds."""
+    names = list(sets)
+    if not names:
+        return {}
+    looked = coded.sparkSession.createDataFrame([(i, h) for i, a in enumerate(names) for h in sets[a]], "small int, h long")
+    values = long_form(coded).where("value is not null").select("attr", F.xxhash64("value").alias("h")).distinct()
+    rows = values.join(F.broadcast(looked), "h").groupBy("attr", "small").agg(F.count("*").alias("n"))
+    return {(names[r["small"]], coded.columns[r["attr"]]): r["n"] for r in rows.collect()}
 
 
-def domain_clusters(flat: DataFrame, min_overlap: float = 0.02, k: int = 256, coded: DataFrame | None = None) -> dict[str, int]:
+def domain_clusters(flat: DataFrame, min_overlap: float = 1 / 256, k: int = 256, coded: DataFrame | None = None) -> dict[str, int]:
     """Cluster number of each attribute: attributes are tied where one's values lie in the other's to at least ``min_overlap``."""
     coded = encoded(flat) if coded is None else coded
     rows = {coded.columns[r["attr"]]: (r["sketch"], r["distinct_values"]) for r in bottom_k(coded, k).collect()}
+    inside = _members(coded, {a: h for a, (h, n) in rows.items() if n == len(h)})
     up = {a: a for a in coded.columns}
 
     def top(a):
@@ -41,7 +60,10 @@ def domain_clusters(flat: DataFrame, min_overlap: float = 0.02, k: int = 256, co
     names = sorted(rows)
     for i, a in enumerate(names):
         for b in names[:i]:
-            if containment(*rows[a], *rows[b]) >= min_overlap:
+            small, large = (a, b) if rows[a][1] <= rows[b][1] else (b, a)
+            # A set that its sketch holds whole was looked up value by value.
+            share = inside.get((small, large), 0) / rows[small][1] if rows[small][1] == len(rows[small][0]) else containment(*rows[a], *rows[b])
+            if share >= min_overlap:
                 x, y = sorted((top(a), top(b)))
                 up[y] = x
     roots = sorted({top(a) for a in coded.columns})

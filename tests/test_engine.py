@@ -155,6 +155,17 @@ def test_sizes(spark):
     assert measures.tuple_bytes(df) == 2 * 22 + 4 + 2 + 1 + 8 + 4
 
 
+def test_few_values_among_many_stay_together():
+    """A small set inside of a large one is not lost because the large one's sketch is cut off."""
+    from relshape.operators.clusters import containment
+
+    large = sorted(hash((i, "x")) for i in range(5000))
+    few = sorted(large[::250])
+    assert containment(few, 20, large[:256], 5000) > 0 and containment(large[:256], 5000, few, 20) > 0
+    apart = sorted(hash((i, "y")) for i in range(5000))
+    assert containment(apart[:256], 5000, large[:256], 5000) == 0 and containment(few, 20, sorted(apart[:30]), 30) == 0
+
+
 def test_clusters(spark):
     found = domain_clusters(workloads.journal(spark))
     assert found["authEmail"] == found["revEmail"] != found["authINum"] == found["revINum"]
