@@ -7,10 +7,10 @@ from relshape import measures, workloads
 from relshape.baselines import inlining, structural, ternary
 from relshape.engine import synthesize
 from relshape.operators.clusters import domain_clusters
-from relshape.operators.load import load, reconstruct, write
+from relshape.operators.load import content, load, reconstruct, write
 from relshape.operators.matching import attr_matrix, match_entities, parent_join
 from relshape.operators.profile import encoded, group_cardinality
-from relshape.plans.schema import build_schema
+from relshape.plans.schema import Relation, Role, Schema, build_schema
 from relshape.plans.views import record_view, register
 
 from .test_plans import JOURNAL_TREE
@@ -202,3 +202,36 @@ def test_attribute_matches_need_no_schema(spark, sf, monkeypatch):
     monkeypatch.setattr(queries, "_shared", {})
     monkeypatch.setattr(engine, "build_schema", None)
     assert queries.QUERIES["attribute_matches_reviews"](spark, sf).count() > 0
+
+
+def _chain(depth):
+    """Records whose root refers to a1, a1 to a2, and so on."""
+    names = [f"a{i}" for i in range(1, depth + 1)]
+    top = None
+    for i in reversed(range(depth)):
+        top = Role(names[i], {names[i]: names[i], f"{names[i]}_v": f"{names[i]}_v"}, {f"{names[i + 1]}_key": top} if top else {})
+    relations = {"root": Relation("root", ("no",), ["no"], {"a1_key": "a1"})}
+    relations |= {n: Relation(n, (n,), [n, f"{n}_v"], {f"{names[i + 1]}_key": names[i + 1]} if i + 1 < depth else {}) for i, n in enumerate(names)}
+    return Schema(relations, Role("root", {"no": "no"}, {"a1_key": top}), [], [], [])
+
+
+def test_keys_name_each_text_once(spark):
+    schema = _chain(6)
+    rows = [(i, *[x for d in range(6) for x in (i >> d, float(i >> d))]) for i in range(64)]
+    df = spark.createDataFrame(rows, "no long, " + ", ".join(f"a{d} long, a{d}_v double" for d in range(1, 7)))
+    plan = content(df, schema)["root"]._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("sha2(") < 64
+    rel = load(df, schema)
+    assert {n: r.count() for n, r in rel.items()} == {"root": 64, "a1": 64, "a2": 32, "a3": 16, "a4": 8, "a5": 4, "a6": 2}
+    back = reconstruct(rel, schema, df.columns).select(*df.columns)
+    assert back.exceptAll(df).count() == 0 and df.exceptAll(back).count() == 0
+
+
+def test_negative_zero_and_empty_roles_keep_their_references(spark):
+    schema = _chain(2)
+    df = spark.createDataFrame([(1, 1, -0.0, None, None), (2, 1, 0.0, None, None), (3, None, None, None, None), (4, None, None, 5, 2.0)], "no long, a1 long, a1_v double, a2 long, a2_v double")
+    rel = load(df, schema)
+    assert {n: r.count() for n, r in rel.items()} == {"root": 4, "a1": 3, "a2": 1}
+    assert {str(r.a1_v) for r in rel["a1"].collect()} == {"-0.0", "0.0", "None"}
+    back = {r.no: (r.a1, str(r.a1_v), r.a2, r.a2_v) for r in reconstruct(rel, schema, df.columns).collect()}
+    assert back == {1: (1, "-0.0", None, None), 2: (1, "0.0", None, None), 3: (None, "None", None, None), 4: (None, "None", 5, 2.0)}
