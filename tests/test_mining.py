@@ -7,7 +7,7 @@ import pytest
 
 from relshape.operators.profile import encoded, profile_attributes
 from relshape.operators.sampling import ValueSample, agreement
-from relshape.operators.softfd import Edge, accepted, mine, mine_pairs, strength_table
+from relshape.operators.softfd import Edge, _hash_numbers, accepted, collect_profile, mine, mine_pairs, strength_table, written_numbers
 
 
 def brute(rows, columns, nulls="value"):
@@ -180,3 +180,16 @@ def test_the_tree_needs_no_row_for_each_pair_and_no_later_phase(spark, sf, monke
     for module, name in ((softfd, "pair_counts"), (engine, "match_entities"), (engine, "build_schema")):
         monkeypatch.setattr(module, name, never)
     assert queries.QUERIES["attribute_tree_reviews"](spark, sf).count() > 0
+
+
+def test_profile_of_numbers_equals_that_of_values(spark):
+    """Ties of frequent values, of values that occur once, with NULL, and NULL alone; no value is shuffled as text for a profile."""
+    rows = [(i, i // 2 % 3 if i < 6 else None, "ba"[i % 2], None, float(i % 4) if i else None, None if i < 5 else "x%d" % i, True) for i in range(10)]
+    df = spark.createDataFrame(rows, "once long, tied int, two string, none string, x double, half string, same boolean")
+    coded = encoded(df)
+    found = {p.name: p for p in collect_profile(df, coded, written_numbers(coded))}
+    assert list(found) == df.columns
+    for r in profile_attributes(df, coded).collect():
+        p = found[r["attr"]]
+        assert (p.family, p.records, p.non_null, p.distinct, p.mode_count) == (r["family"], r["records"], r["non_null"], r["distinct_values"], r["mode_count"])
+        assert p.mode == (None if r["mode"] is None else _hash_numbers(spark, [r["mode"]])[0])
